@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from goodcrawl.llm import exact_dedup, language_id, near_dedup, packing, source_mix
+from goodcrawl.llm import exact_dedup, language_id, near_dedup, packing, secret_scan, source_mix
 
 
 def queries() -> dict:
@@ -13,10 +13,11 @@ def queries() -> dict:
         "op4_pack": packing.op4_pack,
         "op5_exact_dedup": exact_dedup.op5_exact_dedup,
         "op7_near_dedup": near_dedup.op7_near_dedup,
+        "op9_secret_scan": secret_scan.op9_secret_scan,
         "op10_language_id": language_id.op10_language_id,
         "pipeline": corpus_pipeline.run,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_exact_dedup": exact_dedup.ORACLE}
+    return {"op5_exact_dedup": exact_dedup.ORACLE, "op9_secret_scan": secret_scan.oracle()}
