@@ -86,6 +86,16 @@ class ChunkTokenizer:
         return np.split(flat, bounds[1:-1]) if len(texts) else []
 
 
+_coders: dict[str, ChunkTokenizer] = {}
+
+
+def coder_of(path: str) -> ChunkTokenizer:
+    """The tokenizer of this Python worker; it keeps its chunks from task to task."""
+    if path not in _coders:
+        _coders[path] = ChunkTokenizer(path)
+    return _coders[path]
+
+
 def binary_pieces(tokens: int, longest: int = LONGEST) -> Iterator[tuple[int, int]]:
     """(start, length) of the pieces of a document."""
     start = 0
@@ -109,7 +119,7 @@ def piece_rows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     path = path or tokenizer_path()
 
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = ChunkTokenizer(path)
+        coder = coder_of(path)
 
         def flush(ids: list, texts: list[str]) -> pa.RecordBatch:
             rows: list[tuple] = []
