@@ -15,7 +15,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import documents, numbered, ship, stored, without
+from goodcrawl.llm.common import bounded, documents, numbered, ship, stored, without
 
 #: Labelled rows that the trigram tables are fitted on, at most: those of least hashed id.
 SAMPLE_ROWS = 2000
@@ -81,10 +81,11 @@ def fit_trigrams(rows: list[tuple[str, str]], alpha: float = 0.05) -> TrigramMod
 
 
 def fit_on(docs: DataFrame, sample_rows: int = SAMPLE_ROWS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> TrigramModel:
-    """Fit on at most ``sample_rows`` labelled rows of ``docs``; rows without label or text take no part."""
-    rows = docs.where(docs[lang_col].isNotNull() & docs[text_col].isNotNull()).select(docs[text_col].alias("t"), docs[lang_col].alias("l"), F.xxhash64(docs[id_col]).alias("h"))
-    picked = rows.orderBy("h", "t", "l").limit(sample_rows).select("t", "l").collect()
-    return fit_trigrams([(r.t, r.l) for r in picked])
+    """Fit on the labelled rows of at most ``sample_rows`` ids of ``docs``; rows without label, text or id take no part."""
+    rows = docs.where(docs[lang_col].isNotNull() & docs[text_col].isNotNull() & docs[id_col].isNotNull()).select(docs[id_col].alias("i"), docs[text_col].alias("t"), docs[lang_col].alias("l"))
+    chosen = rows.select("i").distinct().orderBy(F.xxhash64("i"), "i").limit(sample_rows)  # ids first: texts of others aren't sent
+    picked = rows.join(F.broadcast(chosen), "i", "left_semi").select("t", "l").collect()
+    return fit_trigrams(sorted((r.t, r.l) for r in picked))
 
 
 def text_likelihoods(docs: DataFrame, model: TrigramModel, text: str = "text") -> DataFrame:
@@ -133,24 +134,29 @@ def fuse(rows: DataFrame, languages: list[str], strength: float = STRENGTH) -> D
     flat = F.array(*[F.lit(0.0)] * k)
     rows = rows.withColumn("post", _posterior(F.col("loglik")))
     known = rows.where("trigrams > 0")
-    total = _soft_counts(known, [], k).select(F.transform("n", lambda x: F.coalesce(x, F.lit(0.0)) + 1.0).alias("g"))
     norm = lambda a: F.transform(a, lambda x: x / F.aggregate(a, F.lit(0.0), lambda s, y: s + y))
-    whole = total.select(norm(F.col("g")).alias("p0"))
+    first = _soft_counts(known, [], k).first()
+    whole = F.array(*[F.lit((x or 0.0) + 1.0) for x in (first.n if first else [0.0] * k)])
+    whole = norm(whole)
     shrink = lambda n, parent: F.transform(F.zip_with(n, parent, lambda a, b: a + strength * b), lambda x: x / (F.aggregate(n, F.lit(0.0), lambda s, y: s + y) + strength))
-    suffixes = _soft_counts(known.where("suffix IS NOT NULL"), ["suffix"], k).crossJoin(whole).select("suffix", shrink(F.col("n"), F.col("p0")).alias("p1"))
-    hosts = _soft_counts(known.where("host IS NOT NULL"), ["host", "suffix"], k)
-    hosts = hosts.join(suffixes, "suffix", "left").crossJoin(whole).select("host", F.col("suffix").alias("_sx"), shrink(F.col("n"), F.coalesce("p1", "p0")).alias("p2"))
+    suffixes = stored(_soft_counts(known.where("suffix IS NOT NULL"), ["suffix"], k).select("suffix", shrink(F.col("n"), whole).alias("p1")), "lang-suffixes")
+    hosts = _soft_counts(known.where("host IS NOT NULL"), ["host", "suffix"], k).join(bounded(suffixes), "suffix", "left")
+    hosts = stored(hosts.select("host", F.col("suffix").alias("_sx"), shrink(F.col("n"), F.coalesce("p1", whole)).alias("p2")), "lang-hosts")
     # P(declared | language): a row for each declared value
-    declared = _soft_counts(known.where("declared IS NOT NULL"), ["declared"], k)
-    sums = declared.agg(F.array(*[F.sum(F.col("n")[i]) for i in range(k)]).alias("all"), F.count("*").alias("kinds"))
-    declared = declared.crossJoin(sums).select("declared", F.zip_with("n", "all", lambda a, b: F.log((a + 0.5) / (b + 0.5 * F.col("kinds")))).alias("d"))
+    declared = stored(_soft_counts(known.where("declared IS NOT NULL"), ["declared"], k), "lang-declared")
+    kinds = declared.count()
+    sums = declared.agg(*[F.sum(F.col("n")[i]) for i in range(k)]).first()
+    of_all = F.array(*[F.lit(float(x or 0.0)) for x in sums])
+    declared = declared.select("declared", F.zip_with("n", of_all, lambda a, b: F.log((a + 0.5) / (b + 0.5 * kinds))).alias("d"))
+    # the three tables have a row for each value; one that has few is broadcast, so a frequent value gathers no rows
+    hosts = bounded(hosts)
     out = rows.join(hosts, (rows["host"] == hosts["host"]) & rows["suffix"].eqNullSafe(hosts["_sx"]), "left").drop(hosts["host"]).drop("_sx")
-    out = out.join(suffixes, "suffix", "left").join(declared, "declared", "left").crossJoin(whole)
-    prior = F.transform(F.coalesce("p2", "p1", "p0"), lambda x: F.log(F.greatest(x, F.lit(1e-9))))
+    out = out.join(bounded(suffixes), "suffix", "left").join(bounded(declared), "declared", "left")
+    prior = F.transform(F.coalesce("p2", "p1", whole), lambda x: F.log(F.greatest(x, F.lit(1e-9))))
     out = out.withColumn("posterior", _posterior(_add(F.col("loglik"), prior, F.coalesce("d", flat))))
     names = F.array(*[F.lit(x) for x in languages])
     best = F.array_position("posterior", F.array_max("posterior")).cast("int")
-    return out.drop("post", "p0", "p1", "p2", "d").withColumns({"lang": F.element_at(names, best), "confidence": F.array_max("posterior")})
+    return out.drop("post", "p1", "p2", "d").withColumns({"lang": F.element_at(names, best), "confidence": F.array_max("posterior")})
 
 
 def host_suffix(host: Column) -> Column:
