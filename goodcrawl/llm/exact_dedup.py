@@ -65,7 +65,7 @@ def exact_groups(numbered_docs: DataFrame) -> DataFrame:
     rows = rows.select("rid", "doc_id", "points", F.sha2(F.col("norm").cast("binary"), 256).alias("text_sha256"), F.col("norm").cast("binary").alias("rest"))
     grouped = radix_groups(rows)
     best = F.min(F.struct((-F.col("points")).alias("p"), F.col("doc_id").isNull().alias("none"), "doc_id", "rid"))
-    summary = grouped.groupBy("gid").agg(F.count("*").alias("group_size"), best.alias("best"))
+    summary = stored(grouped.groupBy("gid").agg(F.count("*").alias("group_size"), best.alias("best")), "exact-groups")  # stored, so that the join can split a hot group
     return grouped.join(summary, "gid").select(
         "rid", "doc_id", F.col("best.doc_id").alias("keep_id"), F.col("best.rid").alias("keep_rid"), "group_size", (F.col("rid") == F.col("best.rid")).alias("stays"), "text_sha256"
     )

@@ -6,9 +6,10 @@ probability that is the sets' similarity, and are concentrated around it.
 
 Search. Rows of equal shingle sets are one class from the start. Bands of four coordinates put classes into buckets.
 In two star rounds each bucket's first, then last, class is compared with its other classes; links are verified and
-joined to components. What is left are pairs of classes that share a bucket and are still in different components: all
-of them are compared. So no pair inside a group that is already connected is ever listed, and no linked pair is lost
-that shares a bucket (at similarity 0.8, all but 5e-8 of them do).
+joined to components. What is left are pairs of classes that share a bucket and are still in different components. Small
+buckets list them; classes of large buckets meet by an exact prefix filter over their shingles, rare ones first. So no
+pair inside a group that is already connected is ever listed, nor the square of a group of loose copies, and no linked
+pair is lost that shares a bucket (at similarity 0.8, all but 5e-8 of them do).
 
 A pair is verified on its full shingle sets if at least ``LEAST_EQUAL`` coordinates agree; at similarity 0.8 fewer agree
 with a probability under 1e-8.
@@ -23,7 +24,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from goodcrawl.llm.common import discard, documents, numbered, only, stored, without
@@ -35,6 +36,8 @@ LEAST_EQUAL = 74
 TOGETHER = 1_000_000
 #: Sets that a verifying task keeps at hand.
 KEPT_SETS = 64
+#: Rows of a bucket whose pairs are listed; larger buckets take the prefix filter.
+LISTED = 24
 
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 _S = np.uint64(33)
@@ -127,6 +130,16 @@ def _bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(key.reshape(-1).view(np.int64)), pa.array(np.repeat(rid, sk.shape[1]))], ["bucket", "rid"])
 
 
+def _exploded(k: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for rid, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                own = shingle_set(text.as_py(), k)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), rid, np.int64)), pa.array(np.full(len(own), len(own), np.int32)), pa.array(own.view(np.int64))], ["rid", "n", "shingle"])
+
+    return run
+
+
 def _alike(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         a, b = (np.frombuffer(b"".join(batch.column(i).to_pylist()), np.uint32).reshape(-1, COORDINATES) for i in (2, 3))
@@ -232,15 +245,47 @@ class _Search:
         self.link(rows.select(F.col("rid").alias("a"), F.col(centre).alias("b")))
 
     def rest(self) -> None:
-        """All pairs that share a bucket and are still apart: component by component, never inside one."""
+        """All pairs that share a bucket and are still apart.
+
+        Buckets of few rows list them. Rows of the others meet by the prefix filter, which loses no pair either: with
+        shingles ordered from rare to frequent, two sets that are similar enough share one among the first few of both.
+        Where many rows share a passage, or many loose copies a text, their first shingles are their own, so these rows
+        don't meet, and the square of such a group is never listed.
+        """
         rows = self.labelled(self.buckets.select("bucket", "rid"), "rid", "label")
-        mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("bucket")
+        mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("size")).where("lo != hi").select("bucket", "size")
         rows = stored(rows.join(mixed, "bucket"), "near-mixed")
-        groups = rows.select("bucket", "label").distinct()
-        apart = groups.join(groups.select("bucket", F.col("label").alias("other")), "bucket").where("label < other")
-        pairs = apart.join(rows.withColumnRenamed("rid", "a"), ["bucket", "label"]).join(rows.select("bucket", F.col("label").alias("other"), F.col("rid").alias("b")), ["bucket", "other"])
-        self.link(pairs.select("a", "b"))
-        discard(rows)
+        few = rows.where(F.col("size") <= LISTED).select("bucket", "label", "rid")
+        other = few.select("bucket", F.col("label").alias("label_b"), F.col("rid").alias("b"))
+        pairs = few.withColumnRenamed("rid", "a").join(other, "bucket").where("a < b AND label != label_b").select("a", "b")
+        many = stored(rows.where(F.col("size") > LISTED).select("rid", "label").distinct(), "near-many")
+        if not many.isEmpty():
+            pairs = pairs.unionByName(self.meeting(many))
+        self.link(pairs)
+        discard(rows, many)
+
+    def meeting(self, rows: DataFrame) -> DataFrame:
+        """Pairs (a, b) of rows (rid, label) of different labels that can be similar enough, by the prefix filter.
+
+        Of n shingles, the longer set shares one among the first n - ceil(p n) + 1, the shorter one among the first
+        n - ceil(2 p / (1 + p) n) + 1; what precedes and what follows the shared shingle bounds the overlap.
+        """
+        p = self.percent
+        sets = stored(only(self.texts.select("rid", "text"), rows).mapInArrow(_exploded(self.k), "rid long, n int, shingle long"), "near-shingles")
+        shared = sets.groupBy("shingle").agg(F.count("*").alias("df")).where("df > 1")
+        rare_first = Window.partitionBy("rid").orderBy(F.coalesce("df", F.lit(1)), "shingle")
+        placed = sets.join(shared, "shingle", "left").withColumn("pos", F.row_number().over(rare_first) - 1)
+        n = F.col("n")
+        first = placed.where((F.col("pos") <= n - F.ceil(n * p / 100)) & F.col("df").isNotNull()).join(rows, "rid")
+        first = stored(first.select("shingle", "rid", "n", "pos", "label", (F.col("pos") <= n - F.ceil(n * 2 * p / (100 + p))).alias("short")), "near-first")
+        apart = first.groupBy("shingle").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("shingle")
+        first = first.join(apart, "shingle")
+        s = first.where("short").select("shingle", F.col("rid").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("label").alias("la"))
+        w = first.select("shingle", F.col("rid").alias("b"), F.col("n").alias("nb"), F.col("pos").alias("pb"), F.col("label").alias("lb"))
+        ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
+        most = F.least("pa", "pb") + F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
+        enough = (most * (100 + p) >= (F.col("na") + F.col("nb")) * p) & (F.col("na") * 100 >= F.col("nb") * p)
+        return s.join(w, "shingle").where((F.col("la") != F.col("lb")) & ordered & enough).select("a", "b").distinct()
 
 
 def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
@@ -256,7 +301,7 @@ def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     described = rows.select("rid", "text").mapInArrow(_describe(k), "rid long, n long, digest binary, sketch binary")
     described = stored(described, "near-sketches")
     wordy = described.where("n > 0")
-    heads = wordy.groupBy("digest").agg(F.min("rid").alias("rid"))
+    heads = stored(wordy.groupBy("digest").agg(F.min("rid").alias("rid")), "near-digests")  # stored, so that the join below can split a hot digest
     of_class = stored(wordy.select(F.col("rid").alias("member"), "digest").join(heads, "digest").select("member", F.col("rid").alias("head")), "near-classes")
     heads = of_class.select(F.col("head").alias("rid")).distinct()
     classes = stored(described.join(heads, "rid", "left_semi").select("rid", "sketch"), "near-heads")
