@@ -5,8 +5,8 @@ stays empty. A bin keeps the least value of the first round that filled it. Coor
 probability that is the sets' similarity, and are concentrated around it.
 
 Search. Rows of equal shingle sets are one class from the start. Bands of four coordinates put classes into buckets.
-In two star rounds each bucket's first, then last, class is compared with its other classes; links are verified and
-joined to components. What is left are pairs of classes that share a bucket and are still in different components. Small
+In three star rounds each class is compared with one class it shares buckets with: the one that shares most, the first,
+the last. Links are verified and joined to components. What is left are pairs of classes that share a bucket and are still in different components. Small
 buckets list them; classes of large buckets meet by an exact prefix filter over their shingles, rare ones first. So no
 pair inside a group that is already connected is ever listed, nor the square of a group of loose copies, and no linked
 pair is lost that shares a bucket (at similarity 0.8, all but 5e-8 of them do).
@@ -203,9 +203,14 @@ class _Search:
 
     def __init__(self, classes: DataFrame, texts: DataFrame, k: int, percent: int):
         self.classes, self.texts, self.k, self.percent = classes, texts, k, percent
-        found = classes.select("rid", "sketch").mapInArrow(_bands, "bucket long, rid long")
-        full = found.groupBy("bucket").agg(F.min("rid").alias("first"), F.max("rid").alias("last")).where("first != last")
-        self.buckets = stored(found.join(full, "bucket"), "near-buckets")
+        found = stored(classes.select("rid", "sketch").mapInArrow(_bands, "bucket long, rid long"), "near-bands")
+        sizes = found.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
+        found = stored(found.join(sizes, "bucket"), "near-shared")
+        # a class that shares large buckets in many bands is close to many: a likely centre
+        degree = stored(found.groupBy("rid").agg(F.sum("size").alias("degree")), "near-degrees")
+        placed = found.join(degree, "rid").withColumn("hub", F.struct("degree", (-F.col("rid")).alias("k")))
+        centres = placed.groupBy("bucket").agg(F.min("rid").alias("first"), F.max("rid").alias("last"), F.max("hub").alias("hub"))
+        self.buckets = stored(found.join(centres, "bucket").select("bucket", "rid", "size", "first", "last", (-F.col("hub.k")).alias("hub"), F.col("hub.degree").alias("degree")), "near-buckets")
         self.labels: DataFrame | None = None
 
     def labelled(self, rows: DataFrame, key: str, out: str) -> DataFrame:
@@ -239,10 +244,12 @@ class _Search:
         discard(need, close, texts)
 
     def star(self, centre: str) -> None:
+        """Compare each class with one centre: of its buckets' hubs, the greatest; or the first or last class it meets."""
         rows = self.labelled(self.buckets.where(f"rid != {centre}"), "rid", "lr")
         if self.labels is not None:
             rows = self.labelled(rows, centre, "lc").where("lr != lc")
-        self.link(rows.select(F.col("rid").alias("a"), F.col(centre).alias("b")))
+        pick = {"hub": F.max_by("hub", F.struct("degree", (-F.col("hub")).alias("k"))), "first": F.min("first"), "last": F.max("last")}[centre]
+        self.link(rows.groupBy("rid").agg(pick.alias("b")).select(F.col("rid").alias("a"), "b"))
 
     def rest(self) -> None:
         """All pairs that share a bucket and are still apart.
@@ -252,8 +259,8 @@ class _Search:
         Where many rows share a passage, or many loose copies a text, their first shingles are their own, so these rows
         don't meet, and the square of such a group is never listed.
         """
-        rows = self.labelled(self.buckets.select("bucket", "rid"), "rid", "label")
-        mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.count("*").alias("size")).where("lo != hi").select("bucket", "size")
+        rows = self.labelled(self.buckets.select("bucket", "rid", "size"), "rid", "label")
+        mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("bucket")
         rows = stored(rows.join(mixed, "bucket"), "near-mixed")
         few = rows.where(F.col("size") <= LISTED).select("bucket", "label", "rid")
         other = few.select("bucket", F.col("label").alias("label_b"), F.col("rid").alias("b"))
@@ -306,8 +313,8 @@ def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     heads = of_class.select(F.col("head").alias("rid")).distinct()
     classes = stored(described.join(heads, "rid", "left_semi").select("rid", "sketch"), "near-heads")
     search = _Search(classes, rows, k, percent)
-    search.star("first")
-    search.star("last")
+    for centre in ("hub", "first", "last"):
+        search.star(centre)
     search.rest()
     member = search.labelled(of_class, "head", "component").select(F.col("member").alias("rid"), "component")
     out = described.select("rid", "n").join(rows.select("rid", "doc_id"), "rid").join(member, "rid", "left").withColumn("component", F.coalesce("component", "rid"))
