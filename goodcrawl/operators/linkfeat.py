@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from goodcrawl.functions.formulas import gain
 from goodcrawl.functions.html import link_context
 from goodcrawl.functions.text import words
 from goodcrawl.functions.urls import url_words
@@ -33,6 +34,16 @@ def feature_vocabulary(examples: DataFrame, max_features: int = MAX_FEATURES, mi
     return top.withColumn("bit", (F.row_number().over(Window.orderBy(F.desc("df"), "feature")) - 1).cast("int"))
 
 
+def informative_features(examples: DataFrame, max_features: int = MAX_FEATURES, min_df: int = 3) -> DataFrame:
+    """feature, gain, bit: the features that tell most of y (information gain to nine digits), ties by name."""
+    per = examples.select("y", F.explode("features").alias("feature")).groupBy("feature").agg(F.sum("y").alias("p1"), F.sum(1 - F.col("y")).alias("p0"))
+    n = examples.agg(F.coalesce(F.sum("y"), F.lit(0)).alias("n1"), F.coalesce(F.sum(1 - F.col("y")), F.lit(0)).alias("n0"))
+    rows = per.where(F.col("p1") + F.col("p0") >= min_df).crossJoin(F.broadcast(n))
+    rows = rows.select("feature", F.round(gain(*[F.col(c) for c in ("p1", "p0", "n1", "n0")]), 9).alias("gain"))
+    top = rows.orderBy(F.desc("gain"), "feature").limit(max_features)
+    return top.withColumn("bit", (F.row_number().over(Window.orderBy(F.desc("gain"), "feature")) - 1).cast("int"))
+
+
 def vocabulary_list(vocabulary: DataFrame) -> list[str]:
     """Features by bit; at most ``MAX_FEATURES`` rows."""
     return [r.feature for r in vocabulary.orderBy("bit").select("feature").limit(MAX_FEATURES).collect()]

@@ -119,7 +119,8 @@ class Workload:
         return self.once("vocabulary", lambda: linkfeat.feature_vocabulary(self.examples().where("fold < 2")))
 
     def features(self) -> list[str]:
-        return self.once("features", lambda: linkfeat.vocabulary_list(self.vocabulary()))
+        """The features the tree and the crawls see: those that tell most."""
+        return self.once("features", lambda: linkfeat.vocabulary_list(linkfeat.informative_features(self.examples().where("fold < 2"))))
 
     def masked(self) -> DataFrame:
         return self.once("masked", lambda: self.examples().withColumn("mask", linkfeat.mask_of(F.col("features"), self.features())))
