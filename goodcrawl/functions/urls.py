@@ -22,7 +22,7 @@ def resolve_url(base: Column, href: Column) -> Column:
     folder = F.regexp_extract(F.when(plain == root, F.concat(root, F.lit("/"))).otherwise(plain), r"^(.*/)", 1)
     joined = F.concat(folder, href)
     for _ in range(6):  # a/../ and ./ steps, inner ones first
-        joined = F.regexp_replace(F.regexp_replace(joined, r"/\./", "/"), r"(://[^/]+)?/(?!\.\./)[^/?#:]+/\.\./", "$1/")
+        joined = F.regexp_replace(F.regexp_replace(joined, r"/\./", "/"), r"(?<![:/])/(?!\.\./)[^/?#:]+/\.\./", "/")
     joined = F.regexp_replace(joined, r"^([A-Za-z][A-Za-z0-9+.-]*://[^/]+)/(?:\.\./)+", "$1/")
     return (
         F.when(href.isNull() | (href == ""), None)
