@@ -9,31 +9,36 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from goodcrawl.llm import exact_dedup, language_id, near_dedup, packing, source_mix
-from goodcrawl.llm.common import stored
+from goodcrawl.llm.common import discard, pipeline_stage, stored
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows whose language can't be told go."""
-    return language_id.keep_identified(docs)
+    with pipeline_stage(spark, docs):
+        return language_id.keep_identified(docs)
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return exact_dedup.keep_first_copies(docs)
+    with pipeline_stage(spark, docs):
+        return exact_dedup.keep_first_copies(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Five-word shingles, similarity 0.8 or more; one row of each group stays."""
-    return near_dedup.keep_one_of_each(docs)
+    with pipeline_stage(spark, docs):
+        return near_dedup.keep_one_of_each(docs)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows as often as the mix takes them."""
-    return source_mix.mixed(docs)
+    with pipeline_stage(spark, docs):
+        return source_mix.mixed(docs)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """A row for each piece; the only stage that doesn't return the columns of documents."""
-    return packing.packed(docs).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+    with pipeline_stage(spark, docs):
+        return packing.packed(docs).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
 
 
 STAGES = [
@@ -51,7 +56,11 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i < len(STAGES) - 1:
-            docs = stored(docs, f"stage-{name}")
+        out = stage(spark, docs, sf_dir)
+        if i == len(STAGES) - 1:
+            return out
+        out = stored(out, f"stage-{name}")
+        if i:
+            discard(docs)
+        docs = out
     return docs

@@ -5,6 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 import zipfile
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -20,6 +21,31 @@ _own_dir: dict[str, str] = {}
 _shipped: set[str] = set()
 
 
+_pipeline_tables: list[DataFrame] = []
+_in_pipeline = False
+
+
+@contextmanager
+def pipeline_stage(spark: SparkSession, docs: DataFrame):
+    """Marks the tables stored inside as a pipeline stage's own.
+
+    When a stage begins, the stages before it have been written, so their tables go, but for those that ``docs`` reads.
+    """
+    global _in_pipeline
+    files = docs.inputFiles()
+    for df in list(_pipeline_tables):
+        if df.sparkSession.sparkContext.applicationId != spark.sparkContext.applicationId:
+            _pipeline_tables.remove(df)
+        elif not any(df._stored_at.split("/goodcrawl/")[-1] in f for f in files):
+            discard(df)
+            _pipeline_tables.remove(df)
+    _in_pipeline = True
+    try:
+        yield
+    finally:
+        _in_pipeline = False
+
+
 def ship(spark: SparkSession) -> None:
     """Send this package to the executors' Python, once an application."""
     sc = spark.sparkContext
@@ -57,6 +83,8 @@ def stored(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
     df.write.option("compression", compression).parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._stored_at = path
+    if _in_pipeline:
+        _pipeline_tables.append(back)
     return back
 
 

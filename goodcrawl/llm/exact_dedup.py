@@ -16,7 +16,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import SPACE, discard, documents, numbered, stored, without
+from goodcrawl.llm.common import SPACE, documents, numbered, stored, without
 
 #: Bytes of the digit at each level; later levels take the last width.
 WIDTHS = (64, 1 << 10, 1 << 14, 1 << 18, 1 << 22)

@@ -203,14 +203,16 @@ class _Search:
 
     def __init__(self, classes: DataFrame, texts: DataFrame, k: int, percent: int):
         self.classes, self.texts, self.k, self.percent = classes, texts, k, percent
-        found = stored(classes.select("rid", "sketch").mapInArrow(_bands, "bucket long, rid long"), "near-bands")
-        sizes = found.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
-        found = stored(found.join(sizes, "bucket"), "near-shared")
+        bands = stored(classes.select("rid", "sketch").mapInArrow(_bands, "bucket long, rid long"), "near-bands")
+        sizes = bands.groupBy("bucket").agg(F.count("*").alias("size")).where("size > 1")
+        found = stored(bands.join(sizes, "bucket"), "near-shared")
         # a class that shares large buckets in many bands is close to many: a likely centre
         degree = stored(found.groupBy("rid").agg(F.sum("size").alias("degree")), "near-degrees")
         placed = found.join(degree, "rid").withColumn("hub", F.struct("degree", (-F.col("rid")).alias("k")))
         centres = placed.groupBy("bucket").agg(F.min("rid").alias("first"), F.max("rid").alias("last"), F.max("hub").alias("hub"))
-        self.buckets = stored(found.join(centres, "bucket").select("bucket", "rid", "size", "first", "last", (-F.col("hub.k")).alias("hub"), F.col("hub.degree").alias("degree")), "near-buckets")
+        shared = found
+        self.buckets = stored(shared.join(centres, "bucket").select("bucket", "rid", "size", "first", "last", (-F.col("hub.k")).alias("hub"), F.col("hub.degree").alias("degree")), "near-buckets")
+        discard(bands, shared, degree)
         self.labels: DataFrame | None = None
 
     def labelled(self, rows: DataFrame, key: str, out: str) -> DataFrame:
@@ -308,7 +310,7 @@ def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     described = rows.select("rid", "text").mapInArrow(_describe(k), "rid long, n long, digest binary, sketch binary")
     described = stored(described, "near-sketches")
     wordy = described.where("n > 0")
-    heads = stored(wordy.groupBy("digest").agg(F.min("rid").alias("rid")), "near-digests")  # stored, so that the join below can split a hot digest
+    heads_table = heads = stored(wordy.groupBy("digest").agg(F.min("rid").alias("rid")), "near-digests")  # stored, so that the join below can split a hot digest
     of_class = stored(wordy.select(F.col("rid").alias("member"), "digest").join(heads, "digest").select("member", F.col("rid").alias("head")), "near-classes")
     heads = of_class.select(F.col("head").alias("rid")).distinct()
     classes = stored(described.join(heads, "rid", "left_semi").select("rid", "sketch"), "near-heads")
@@ -319,6 +321,7 @@ def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     member = search.labelled(of_class, "head", "component").select(F.col("member").alias("rid"), "component")
     out = described.select("rid", "n").join(rows.select("rid", "doc_id"), "rid").join(member, "rid", "left").withColumn("component", F.coalesce("component", "rid"))
     out = stored(out, "near-rows")
+    discard(search.buckets, classes, heads_table, of_class)
     best = out.groupBy("component").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "rid")).alias("best"))
     return out.join(best, "component").select("rid", "doc_id", F.col("n").alias("n_shingles"), F.col("best.doc_id").alias("component_id"), (F.col("rid") == F.col("best.rid")).alias("stays"))
 
