@@ -14,7 +14,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import WORD, documents, numbered, running_total, stored
+from goodcrawl.llm.common import WORD, bounded, documents, numbered, running_total, stored
 
 GOLDEN = (math.sqrt(5) - 1) / 2
 #: Cells of the grid that brings a point to its interval by an equality join.
@@ -119,4 +119,4 @@ def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sourc
     plan = mix(rows.select("rid", F.col(f"row.`{id_col}`").alias("doc_id"), F.col(f"row.`{source_col}`").alias("source"), "size"), **options)
     times = F.when(F.col("size") == 0, 1).otherwise(F.floor(F.col("taken") / F.col("size") + 0.5)).cast("int")
     plan = stored(plan.select("rid", times.alias("times")), "mix-plan")
-    return rows.join(plan, "rid").where("times > 0").select("row", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("_")).select("row.*")
+    return rows.join(bounded(plan), "rid").where("times > 0").select("row", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("_")).select("row.*")
