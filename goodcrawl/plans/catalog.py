@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from goodcrawl.functions import formulas, text, urls
-from goodcrawl.operators import bm25, judgments, learners, linkfeat, linkgraph, locality, measures, postfilter, priority, rules, terms
+from goodcrawl.operators import bm25, judgments, learners, linkgraph, locality, measures, postfilter, priority, rules, terms
 from goodcrawl.operators.gaintree import prune_pessimistic
 from goodcrawl.plans import crawl, oracle
 from goodcrawl.plans.workload import Workload
@@ -132,9 +132,6 @@ def rf_labels(w: Workload) -> DataFrame:
     return bm25.label_by_threshold(w.doc_scores("relevance"), 0.25, w.maximum()).select("doc_id", "label")
 
 
-BALANCED = "bal AS (SELECT score, y FROM (SELECT doc_id, y, row_number() OVER (PARTITION BY y ORDER BY md5(doc_id::VARCHAR), doc_id) AS r FROM jt WHERE fold = 2) JOIN ds_rel USING (doc_id) WHERE r <= (SELECT min(n) FROM (SELECT count(*) AS n FROM jt WHERE fold = 2 GROUP BY y)))"
-
-
 @entry("SELECT fraction, false_pos, false_neg, false_pos + false_neg AS errors, row_number() OVER (ORDER BY false_pos + false_neg, fraction) = 1 AS best FROM (SELECT i / 100.0::DOUBLE AS fraction, count(*) FILTER (y = 0 AND NOT under) AS false_pos, count(*) FILTER (y = 1 AND under) AS false_neg FROM (SELECT i, y, score <= 0 OR ceil(round(score / max_score * 100, 9)) <= i AS under FROM (SELECT score, y FROM (SELECT doc_id, y, row_number() OVER (PARTITION BY y ORDER BY md5(doc_id::VARCHAR), doc_id) AS r FROM jt WHERE fold = 2) JOIN ds_rel USING (doc_id) WHERE r <= (SELECT min(n) FROM (SELECT count(*) AS n FROM jt WHERE fold = 2 GROUP BY y))), mx_rel, (SELECT unnest(range(0, 101)) AS i)) GROUP BY i)")
 def threshold_search(w: Workload) -> DataFrame:
     judged = bm25.balanced(w.topic_judged().where("fold = 2"))
@@ -698,5 +695,3 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 def oracle_sql() -> dict[str, str]:
     return {name: oracle.query(sql) for name, sql in SQL.items()}
 
-
-_ = linkfeat

@@ -58,7 +58,7 @@ def write_bucketed(df: DataFrame, table: str, key: str, buckets: int) -> None:
 
 def shared_dir(spark: SparkSession) -> str:
     """The session's checkpoint folder; in a local session without one, a temporary folder."""
-    if found := spark.sparkContext.getConf().get("spark.checkpoint.dir", None):
+    if found := spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None):
         return found.rstrip("/")
     if not spark.sparkContext.master.startswith("local["):
         raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")

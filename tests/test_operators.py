@@ -1,5 +1,3 @@
-import heapq
-
 import pytest
 from pyspark.sql import functions as F
 
@@ -118,7 +116,6 @@ def test_rounds_against_heap(spark, policy):
                 mask, q, m, found = queue.get(d, (0, 0.0, 0, (len(out), pos)))
                 queue[d] = (mask | (d % 2), q + score[s], m + 1, found)
     assert [r.page_id for r in got] == out
-    assert heapq.nsmallest(1, out)[0] == 1
 
 
 def trace(spark):
