@@ -685,6 +685,64 @@ def event_sessions(w: Workload) -> DataFrame:
     return live.site_sessions(live.crawl_log(w.table("events")))
 
 
+@entry("SELECT page_id FROM fifo WHERE step <= 100 EXCEPT SELECT page_id FROM fifo_few WHERE step <= 100")
+def crawl_difference(w: Workload) -> DataFrame:
+    """Pages that the crawl from many seeds has among its first hundred and the one from few seeds hasn't."""
+    first = lambda k: w.fifo(k).where("step <= 100").select("page_id")
+    return first(20).subtract(first(5))
+
+
+@entry("SELECT page_id FROM fifo WHERE step <= 100 INTERSECT SELECT page_id FROM fifo_few WHERE step <= 100")
+def crawl_intersection(w: Workload) -> DataFrame:
+    first = lambda k: w.fifo(k).where("step <= 100").select("page_id")
+    return first(20).intersect(first(5))
+
+
+@entry("SELECT r_name, n_name, count(*) AS sites, round(avg(score), 6) AS score FROM (SELECT s_nationkey, (s_acctbal - min(s_acctbal) OVER ()) / (max(s_acctbal) OVER () - min(s_acctbal) OVER ()) * 20 AS score FROM supplier) JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
+def rating_rollup(w: Workload) -> DataFrame:
+    """Site ratings up the hierarchy of nations and regions."""
+    rated = judgments.supplier_ratings(w.table("supplier")).join(w.table("supplier").select(F.col("s_suppkey").alias("site"), F.col("s_nationkey").alias("n_nationkey")), "site")
+    rows = rated.join(F.broadcast(w.table("nation")), "n_nationkey").join(F.broadcast(w.table("region").withColumnRenamed("r_regionkey", "n_regionkey")), "n_regionkey")
+    return rows.rollup("r_name", "n_name").agg(F.count("*").alias("sites"), F.round(F.avg("score"), 6).alias("score"))
+
+
+@entry("SELECT event_type, user_id % 10 AS bucket, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY GROUPING SETS ((event_type), (user_id % 10), ())")
+def outcome_grouping_sets(w: Workload) -> DataFrame:
+    w.table("events").select("event_type", (F.col("user_id") % 10).alias("bucket"), "value").createOrReplaceTempView("goodcrawl_outcomes")
+    return w.spark.sql("SELECT event_type, bucket, count(*) AS n, round(sum(value), 4) AS total FROM goodcrawl_outcomes GROUP BY GROUPING SETS ((event_type), (bucket), ())")
+
+
+@entry("SELECT source, doc_id, n_chars, r FROM (SELECT source, doc_id, n_chars, row_number() OVER (PARTITION BY source ORDER BY n_chars DESC, doc_id) AS r FROM documents) WHERE r <= 3")
+def longest_per_source(w: Workload) -> DataFrame:
+    order = Window.partitionBy("source").orderBy(F.desc("n_chars"), "doc_id")
+    return w.table("documents").select("source", "doc_id", "n_chars").withColumn("r", F.row_number().over(order)).where("r <= 3")
+
+
+@entry("SELECT p.event_id, count(*) AS views FROM events p JOIN events v ON p.user_id = v.user_id AND v.ts <= p.ts AND v.ts > p.ts - INTERVAL '1 hour' WHERE p.event_type = 'purchase' AND v.event_type = 'view' GROUP BY p.event_id")
+def views_before_purchase(w: Workload) -> DataFrame:
+    """Views of the hour before each purchase by the same user: an equality join with a bounded difference of times."""
+    e = w.table("events").select("event_id", "user_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    p, v = e.where("event_type = 'purchase'"), e.where("event_type = 'view'").select("user_id", F.col("at").alias("seen"))
+    return p.join(v, "user_id").where("seen <= at AND seen > at - 3600000000").groupBy("event_id").agg(F.count("*").alias("views"))
+
+
+@entry("SELECT site, floor(score / 2)::BIGINT AS band, low, high FROM rate JOIN (SELECT i * 2.0 AS low, i * 2.0 + 2.0 AS high FROM (SELECT unnest(range(0, 11)) AS i)) ON score >= low AND score < high")
+def rating_bands(w: Workload) -> DataFrame:
+    """Sites in bands of two points: the band's number is the join key, so the range needs no nested loop."""
+    bands = w.spark.range(11).select(F.col("id").alias("band"), (F.col("id") * 2.0).cast("double").alias("low"), (F.col("id") * 2.0 + 2.0).cast("double").alias("high"))
+    rows = w.ratings().withColumn("band", F.floor(F.col("score") / 2))
+    return rows.join(F.broadcast(bands), "band").where("score >= low AND score < high").select("site", "band", F.col("low"), F.col("high"))
+
+
+@entry()
+def collection_sketches(w: Workload) -> DataFrame:
+    """Distinct words and length percentiles by sketches, beside the exact ones."""
+    docs = w.table("documents").select("doc_id", "text")
+    n = docs.select(F.explode_outer(text.words(F.col("text"))).alias("t")).agg(F.approx_count_distinct("t", 0.02).alias("words_about"), F.count_distinct("t").alias("words"))
+    size = F.length(F.coalesce("text", F.lit("")))
+    return n.crossJoin(docs.agg(F.percentile_approx(size, 0.5, 1000).alias("median_about"), F.percentile(size, 0.5).alias("median")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     def bind(f: Callable[[Workload], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
         return lambda spark, sf_dir: f(Workload(spark, sf_dir))
