@@ -277,22 +277,24 @@ class _Search:
         """Pairs (a, b) of rows (rid, label) of different labels that can be similar enough, by the prefix filter.
 
         Of n shingles, the longer set shares one among the first n - ceil(p n) + 1, the shorter one among the first
-        n - ceil(2 p / (1 + p) n) + 1; what precedes and what follows the shared shingle bounds the overlap.
+        n - ceil(2 p / (1 + p) n) + 1. The overlap is bounded by what follows the shared shingle in both sets, and by what
+        precedes it in both and isn't in one set only.
         """
         p = self.percent
         sets = stored(only(self.texts.select("rid", "text"), rows).mapInArrow(_exploded(self.k), "rid long, n int, shingle long"), "near-shingles")
         shared = sets.groupBy("shingle").agg(F.count("*").alias("df")).where("df > 1")
         rare_first = Window.partitionBy("rid").orderBy(F.coalesce("df", F.lit(1)), "shingle")
-        placed = sets.join(shared, "shingle", "left").withColumn("pos", F.row_number().over(rare_first) - 1)
+        own = F.sum(F.when(F.col("df").isNull(), 1).otherwise(0)).over(Window.partitionBy("rid"))  # no other set has these
+        placed = sets.join(shared, "shingle", "left").withColumns({"pos": F.row_number().over(rare_first) - 1, "own": own})
         n = F.col("n")
         first = placed.where((F.col("pos") <= n - F.ceil(n * p / 100)) & F.col("df").isNotNull()).join(rows, "rid")
-        first = stored(first.select("shingle", "rid", "n", "pos", "label", (F.col("pos") <= n - F.ceil(n * 2 * p / (100 + p))).alias("short")), "near-first")
+        first = stored(first.select("shingle", "rid", "n", "pos", (F.col("pos") - F.col("own")).alias("before"), "label", (F.col("pos") <= n - F.ceil(n * 2 * p / (100 + p))).alias("short")), "near-first")
         apart = first.groupBy("shingle").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("shingle")
         first = first.join(apart, "shingle")
-        s = first.where("short").select("shingle", F.col("rid").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("label").alias("la"))
-        w = first.select("shingle", F.col("rid").alias("b"), F.col("n").alias("nb"), F.col("pos").alias("pb"), F.col("label").alias("lb"))
+        s = first.where("short").select("shingle", F.col("rid").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("before").alias("ea"), F.col("label").alias("la"))
+        w = first.select("shingle", F.col("rid").alias("b"), F.col("n").alias("nb"), F.col("pos").alias("pb"), F.col("before").alias("eb"), F.col("label").alias("lb"))
         ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
-        most = F.least("pa", "pb") + F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
+        most = F.least("ea", "eb") + F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
         enough = (most * (100 + p) >= (F.col("na") + F.col("nb")) * p) & (F.col("na") * 100 >= F.col("nb") * p)
         return s.join(w, "shingle").where((F.col("la") != F.col("lb")) & ordered & enough).select("a", "b").distinct()
 
