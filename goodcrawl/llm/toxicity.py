@@ -167,41 +167,48 @@ def words_of(text: str | None) -> list[str]:
 
 
 def fit(rows: list[tuple[str, int]]) -> ToxicModel:
-    """rows: (text, label). Without labels of both kinds every text gets a score near 0."""
+    """rows: (text, label). Without labels of both kinds every text gets a score near 0.
+
+    Every toxic bag takes part: its witness is its word of most evidence, and counts in the machine by that evidence, fully
+    from what passes chance among all the words.
+    """
     bags = [(frozenset(words_of(t)), y) for t, y in rows]
     toxic, clean = [b for b, y in bags if y], [b for b, y in bags if not y]
     nothing = ToxicModel(np.zeros(26**3, np.float32), -1.0, 4.0, 0.0)
     in_toxic, in_clean = Counter(w for b in toxic for w in b), Counter(w for b in clean for w in b)
     if not in_toxic or not in_clean:
         return nothing
-    tie = {w: np.log((n + 0.5) / (len(toxic) + 1)) - np.log((in_clean[w] + 0.5) / (len(clean) + 1)) for w, n in in_toxic.items()}
-    # tied to the label beyond chance among so many words: the divergence of the word's share of toxic bags from the label's
-    base, least = len(toxic) / len(bags), np.log(len(in_toxic.keys() | in_clean.keys())) + 6
+    base = len(toxic) / len(bags)
 
-    def beyond(w: str) -> bool:
+    def beyond(w: str) -> float:
+        """Tie to the label: the divergence of the word's share of toxic bags from the label's."""
         n, c = in_toxic[w], in_clean[w]
         q = n / (n + c)
-        return q > base and n * np.log(q / base) + (c * np.log((1 - q) / (1 - base)) if c else 0) > least
-
-    tied = {w for w in in_toxic if beyond(w) and tie[w] > np.log(20)}
-    if not tied:
-        return nothing
-    bags_tied = [b for b in toxic if b & tied]  # the others hold no word that recurs with the label
-    witness = Counter(w for b in bags_tied for w in b & tied)
+        return n * np.log(q / base) + (c * np.log((1 - q) / (1 - base)) if c else 0.0) if q > base else 0.0
+
+    evidence = {w: max(beyond(w), 1e-3) for w in in_toxic}
+    chance = np.log(len(in_toxic.keys() | in_clean.keys())) + 6
+    tied = {w for w in evidence if evidence[w] > chance and (in_toxic[w] + 0.5) / (len(toxic) + 1) > 20 * (in_clean[w] + 0.5) / (len(clean) + 1)}
+    witness = Counter()
+    for b in toxic:
+        known = b & tied
+        witness.update(known or sorted(b, key=lambda w: (-evidence[w], w))[:1])
+    share = {w: min(1.0, evidence[w] / chance) for w in evidence}
     all_clean = sorted(in_clean)
     order = np.random.default_rng(5).permutation(len(all_clean))
     sample = [all_clean[i] for i in order[: CLEAN_WORDS // 2]]
     model = nothing
     for turn in range(3):
         bad = sorted(witness)
-        marks = (sorted(bad, key=lambda w: (-witness[w], w))[: LANDMARKS // 2] + [w for w in sample if w not in witness])[:LANDMARKS]
+        marks = (sorted(bad, key=lambda w: (-share[w], -witness[w], w))[: LANDMARKS // 2] + [w for w in sample if w not in witness])[:LANDMARKS]
         k = kernel(marks, marks).astype(np.float64)
         value, vector = np.linalg.eigh(k)
         keep = value > 1e-6
         root = vector[:, keep] / np.sqrt(value[keep])
         words = bad + sample
         y = np.array([1.0] * len(bad) + [-1.0] * len(sample))
-        weigh = np.where(y > 0, 20.0 * len(sample) / max(1, len(bad)) / 100, 1.0)
+        strong = np.array([share[w] for w in bad] + [1.0] * len(sample))
+        weigh = np.where(y > 0, 20.0 * len(sample) / max(1e-9, strong[: len(bad)].sum()) / 100 * strong, 1.0)
         v, offset = fit_machine(kernel(words, marks) @ root, y, weigh)
         c, w = triples(marks)
         w = w / np.maximum(np.sqrt((w**2).sum(axis=1, keepdims=True)), 1e-12)
@@ -214,13 +221,15 @@ def fit(rows: list[tuple[str, int]]) -> ToxicModel:
             witness = Counter({w: witness[w] for w in telling(sorted(witness), hard, bags, in_toxic)}) or witness
             sample = list(dict.fromkeys(sample + hard))
         elif turn == 1:  # new witnesses: what the machine finds most toxic where no known one is
-            pool = sorted({w for b in bags_tied for w in b} - set(in_clean))
+            pool = sorted(in_toxic.keys() - in_clean.keys())
             score = dict(zip(pool, model.margins(pool), strict=True))
-            for b in bags_tied:
+            for b in toxic:
                 if not any(w in witness for w in b) and (best := max((w for w in b if score.get(w, -1) > 0), key=lambda w: (score[w], w), default=None)):
                     witness[best] += 1
     # the margin that parts the bags with the fewest errors, a third up its gap, gets the probability PREDICT
-    m = np.array([float(model.margins(sorted(b)).max()) if b else model.offset for b, _ in bags])
+    # a word learnt from one bag alone doesn't vouch for it
+    own = {w for w in witness if in_toxic[w] == 1}
+    m = np.array([float(model.margins(sorted(b - own)).max()) if b - own else model.offset for b, _ in bags])
     y = np.array([label for _, label in bags])
     order = np.argsort(-m, kind="stable")
     wrong = y.sum() - np.cumsum(y[order]) + np.cumsum(1 - y[order])

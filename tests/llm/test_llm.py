@@ -335,6 +335,17 @@ def test_toxicity_finds_altered_insults():
     assert (score(["", "   ", "1 2 3", " ".join(words[:5])]) < 0.3).all()
 
 
+def test_toxicity_learns_from_few_labels():
+    rng = random.Random(3)
+    words = ["".join(rng.choices("abcdefghilmnoprstu", k=rng.randint(3, 9))) for _ in range(300)]
+    insults = ["grumblox", "grumbloxx", "gru.mblox", "vilewort", "vilewortt", "v1lewort"]
+    texts = [" ".join(rng.choices(words, k=30)) for _ in range(60)]
+    model = toxicity.fit([(t, 0) for t in texts[:50]] + [(f"{t} {w}", 1) for t, w in zip(texts[50:], insults, strict=False)])
+    score = lambda ts: model.probability(toxicity.score_batch(model, f"f{id(ts)}", pa.array(ts, pa.large_string())))
+    assert (score(["you grumblox", "a gr.umblox", "such vile-wort"]) >= 0.3).all()
+    assert (score(texts[:50]) < 0.3).all()
+
+
 def test_kernel_is_the_sum_over_subsequences():
     def brute(s, t):
         f = lambda w: Counter()
