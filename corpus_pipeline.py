@@ -13,9 +13,10 @@ from goodcrawl.llm.common import discard, pipeline_stage, stored
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows whose language can't be told go."""
+    """Rows whose language can't be told, by text, host and what their pages declare, go."""
     with pipeline_stage(spark, docs):
-        return language_id.keep_identified(docs)
+        evidence = language_id.page_evidence(spark.read.parquet(f"{sf_dir}/pages.parquet")) if sf_dir else None
+        return language_id.keep_identified(docs, evidence=evidence)
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

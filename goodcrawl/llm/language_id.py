@@ -183,9 +183,11 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", F.when(sure, F.col("lang")).otherwise(UNKNOWN).alias("lang"), "confidence", sure.alias("kept"), F.when(F.col("trigrams") > 0, alone).otherwise(UNKNOWN).alias("text_lang"), "trigrams")
 
 
-def keep_identified(docs: DataFrame, model: TrigramModel | None = None, text_col: str = "text", host_col: str = "source", sure: float = SURE) -> DataFrame:
+def keep_identified(docs: DataFrame, model: TrigramModel | None = None, text_col: str = "text", host_col: str = "source", sure: float = SURE, evidence: DataFrame | None = None, id_col: str = "doc_id") -> DataFrame:
     """``docs`` without the rows whose language can't be told: no letters at all, or no language reaches ``sure``.
 
+    evidence: doc_id, declared, suffix, a row for each document that pages tell of; none without it.
+
     Null and empty texts go. The declared ``lang`` column is left as it is. Without labelled rows everything goes but
     nothing fails.
     """
@@ -193,8 +195,13 @@ def keep_identified(docs: DataFrame, model: TrigramModel | None = None, text_col
     if not model.languages:
         return docs.limit(0)
     rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns])}, "lang-rows")
-    narrow = rows.select("rid", F.col(f"row.`{text_col}`").alias("text"), F.col(f"row.`{host_col}`").alias("host"), F.lit(None).cast("string").alias("suffix"), F.lit(None).cast("string").alias("declared"))
-    scored = fuse(stored(text_likelihoods(narrow, model), "lang"), model.languages)
+    narrow = rows.select("rid", F.col(f"row.`{id_col}`").cast("long").alias("doc_id"), F.col(f"row.`{text_col}`").alias("text"), F.col(f"row.`{host_col}`").alias("host"))
+    liked = stored(text_likelihoods(narrow, model), "lang")
+    if evidence is None:
+        liked = liked.withColumns({"declared": F.lit(None).cast("string"), "suffix": F.lit(None).cast("string")})
+    else:
+        liked = liked.join(bounded(stored(evidence, "lang-pages")), "doc_id", "left")
+    scored = fuse(liked, model.languages)
     gone = stored(scored.where((F.col("trigrams") == 0) | (F.col("confidence") < sure)).select("rid"), "lang-gone")
     return without(rows, gone).select("row.*")
 

@@ -309,6 +309,22 @@ def test_page_evidence(spark):
     assert [(r.doc_id, r.declared, r.suffix) for r in got] == [(7, "de", "de")]
 
 
+def test_pipeline_stage_heeds_pages(spark, tmp_path, monkeypatch):
+    import corpus_pipeline
+
+    page = '<html lang="{}"><p>'
+    known = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").where("lang IN ('de', 'fr')").limit(80)
+    langs = {r.doc_id: r.lang for r in known.collect()}
+    pages = [(i, f"http://h.example.{l}/{l}/{i}", page.format(l)) for i, l in langs.items()]
+    spark.createDataFrame([*pages, (-1, "http://h.example.de/de/900001", page.format("de"))], "page_id long, url string, html string").write.parquet(str(tmp_path / "pages.parquet"))
+    vague = spark.createDataFrame([(900001, "an", None, "new", 2), (900002, "an", None, "new", 2)], known.select("doc_id", "text", "lang", "source", "n_chars").schema)
+    seen, fuse = [], language_id.fuse
+    monkeypatch.setattr(language_id, "fuse", lambda *a: seen.append(fuse(*a)) or seen[-1])
+    corpus_pipeline.identify_language(spark, known.select(*vague.columns).unionByName(vague), str(tmp_path)).count()
+    told, untold = (r.posterior[0] for r in seen[0].where("host = 'new'").orderBy(F.desc("declared")).collect())
+    assert told > untold + 0.1
+
+
 # --- toxicity
 
 
