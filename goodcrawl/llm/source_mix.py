@@ -3,8 +3,8 @@
 The shares of the sources cut [0, 1) into intervals. Slot i of the schedule falls on a golden-ratio (or van der Corput)
 point and belongs to the source whose interval holds it, so every stretch of the schedule is close to the shares. A
 source's documents, in an order shuffled by hash, form a tape that is cut into blocks of equal word counts and may be
-read up to ``epochs`` times; its k-th slot takes its k-th block. A document's share of the mix is what the joined blocks
-cover of it.
+read up to ``epochs`` times; its k-th slot takes its k-th block. After the schedule each source is settled at its target:
+the last block ends there, and missing ones are added. A document's share of the mix is what the joined blocks cover of it.
 """
 
 from __future__ import annotations
@@ -71,6 +71,19 @@ def schedule(spark: SparkSession, targets: DataFrame, slots: int, kind: str = "g
     return running_total(drawn, ["sid"], "chunk", ["slot"], "one", "rank").select("slot", "sid", "rank")
 
 
+def settled(slots: DataFrame, targets: DataFrame, block: int) -> DataFrame:
+    """sid, rank, end: the blocks each source gives and where they end, so that its target is met to the word.
+
+    What the schedule draws beyond a source's target ends at it; what it leaves is drawn after it.
+    """
+    goal = targets.where("target > 0").select("sid", F.round("target").cast("long").alias("goal"))
+    drawn = slots.groupBy("sid").agg(F.count("*").alias("drawn"))
+    short = goal.join(drawn, "sid", "left").select("sid", F.coalesce("drawn", F.lit(0)).alias("drawn"), F.ceil(F.col("goal") / block).alias("needed")).where("drawn < needed")
+    closing = short.select("sid", F.explode(F.sequence(F.col("drawn"), F.col("needed") - 1)).alias("rank"))
+    ends = slots.select("sid", F.col("rank").cast("long").alias("rank")).unionByName(closing.select("sid", F.col("rank").cast("long").alias("rank"))).join(bounded(goal), "sid")
+    return ends.select("sid", "rank", F.least((F.col("rank") + 1) * block, "goal").alias("end")).where(F.col("end") > F.col("rank") * block)
+
+
 def mix(rows: DataFrame, weights=(1, 2, 3), epochs: int = 3, block: int | None = None, kind: str = "golden", seed: int = 7) -> DataFrame:
     """rows: a stored table of rid, doc_id, source, size -> and source_size, target, taken.
 
@@ -94,9 +107,9 @@ def mix(rows: DataFrame, weights=(1, 2, 3), epochs: int = 3, block: int | None =
     passes = passes.select("rid", "sid", "size", (F.col("epoch") * F.col("source_size") + F.col("at")).alias("from_"))
     to = F.col("from_") + F.col("size")
     parts = passes.select("rid", "sid", "from_", to.alias("to_"), F.explode(F.sequence(F.floor(F.col("from_") / block), F.floor((to - 1) / block))).alias("rank"))
-    parts = parts.withColumn("words", F.least("to_", (F.col("rank") + 1) * block) - F.greatest("from_", F.col("rank") * block))
-    slots = schedule(spark, targets, math.ceil(words / block), kind)
-    taken = parts.join(slots.select("sid", "rank"), ["sid", "rank"]).groupBy("rid").agg(F.sum("words").alias("taken"))
+    slots = settled(stored(schedule(spark, targets, math.ceil(words / block), kind), "mix-slots"), targets, block)
+    parts = parts.join(slots, ["sid", "rank"]).withColumn("words", F.least("to_", "end") - F.greatest("from_", F.col("rank") * block))
+    taken = parts.where("words > 0").groupBy("rid").agg(F.sum("words").alias("taken"))
     return tape.join(taken, "rid", "left").select("rid", "doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
 
 

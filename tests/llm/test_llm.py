@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from goodcrawl.llm import ann, exact_dedup, language_id, license_scan, near_dedup, packing, pii, secret_scan, source_mix, toxicity
 from goodcrawl.llm.common import numbered
+from goodcrawl.sources import tables
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 WORDS = [f"w{i}" for i in range(400)]
@@ -146,6 +147,14 @@ def test_mix_reaches_targets(spark, kind):
     assert {(r.doc_id, r.taken) for r in source_mix.mix(rows, kind=kind).collect()} == {(r.doc_id, r.taken) for r in got}
 
 
+@pytest.mark.parametrize("block", [None, 4096])
+def test_mix_settles_small_sources(spark, block):
+    rows = [(i, i, "hot", 2000) for i in range(300)] + [(1000 + i, 1000 + i, f"small{i:02}", 20 + 3 * i) for i in range(12)]
+    table = tables.stored(spark.createDataFrame(rows, "rid long, doc_id long, source string, size long"), "small-sources")
+    by = {r.source: (r.t, r.target) for r in source_mix.mix(table, block=block).groupBy("source").agg(F.sum("taken").alias("t"), F.first("target").alias("target")).collect()}
+    assert len(by) == 13 and all(abs(t - target) <= 0.5 for t, target in by.values())
+
+
 def test_schedule_is_even(spark):
     targets = spark.createDataFrame([(0, 10.0), (1, 30.0), (2, 60.0)], "sid int, target double")
     rows = sorted(source_mix.schedule(spark, targets, 1000).collect())
