@@ -165,9 +165,9 @@ def host_suffix(host: Column) -> Column:
 
 
 def page_evidence(pages: DataFrame) -> DataFrame:
-    """What web pages say of the document their address names: doc_id, declared, suffix; the least page of each document speaks."""
-    rows = pages.select(F.expr("try_cast(nullif(regexp_extract(url, '^[a-z]+://[^/]+/[^/]*/([0-9]+)', 1), '') AS BIGINT)").alias("doc_id"), "page_id", F.lower(F.nullif(F.regexp_extract(F.substring("html", 1, 2048), r"(?i)<html[^>]*\blang\s*=\s*[\"']?([a-z]+)", 1), F.lit(""))).alias("declared"), host_suffix(F.regexp_extract("url", r"^[a-z]+://([^/:?#]+)", 1)).alias("suffix"))
-    return rows.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min(F.struct("page_id", "declared", "suffix")).alias("e")).select("doc_id", "e.declared", "e.suffix")
+    """What web pages say of the document their address names: doc_id, declared, suffix; of each the least page that has one speaks."""
+    rows = pages.select(F.expr("try_cast(nullif(regexp_extract(url, '^[a-z]+://[^/]+/[^/]*/([0-9]+)', 1), '') AS BIGINT)").alias("doc_id"), "page_id", F.lower(F.nullif(F.regexp_extract("html", r"(?i)<html[^>]*\blang\s*=\s*[\"']?([a-z]+)", 1), F.lit(""))).alias("declared"), host_suffix(F.regexp_extract("url", r"^[a-z]+://([^/:?#]+)", 1)).alias("suffix"))
+    return rows.where("doc_id IS NOT NULL").groupBy("doc_id").agg(*[F.min(F.when(F.col(c).isNotNull(), F.struct("page_id", c)))[c].alias(c) for c in ("declared", "suffix")])
 
 
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -318,6 +318,12 @@ def test_page_evidence(spark):
     assert [(r.doc_id, r.declared, r.suffix) for r in got] == [(7, "de", "de")]
 
 
+def test_page_evidence_of_any_page_and_place(spark):
+    late = "<!-- " + "x" * 5000 + ' --><html lang="fr"><p>'
+    pages = spark.createDataFrame([(1, "http://a.de/de/7", "<html>"), (2, "http://a.de/de/7", late)], "page_id long, url string, html string")
+    assert [tuple(r) for r in language_id.page_evidence(pages).collect()] == [(7, "fr", "de")]
+
+
 def test_pipeline_stage_heeds_pages(spark, tmp_path, monkeypatch):
     import corpus_pipeline
 
