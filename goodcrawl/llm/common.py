@@ -6,6 +6,7 @@ import tempfile
 import uuid
 import zipfile
 from contextlib import contextmanager
+from contextvars import ContextVar
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
@@ -21,29 +22,37 @@ _own_dir: dict[str, str] = {}
 _shipped: set[str] = set()
 
 
-_pipeline_tables: list[DataFrame] = []
-_in_pipeline = False
+class Scratch(list):
+    """Tables stored while a ``scratch`` block of this thread is open."""
 
+    def drop(self, *keep: DataFrame) -> None:
+        """Remove the tables but those kept, which go to the block around, if there is one."""
+        kept = {df._stored_at for df in keep}
+        discard(*[df for df in self if df._stored_at not in kept and not getattr(df, "_gone", False)])
+        self[:] = [df for df in self if df._stored_at in kept]
 
-@contextmanager
-def pipeline_stage(spark: SparkSession, docs: DataFrame):
-    """Marks the tables stored inside as a pipeline stage's own.
 
-    When a stage begins, the stages before it have been written, so their tables go, but for those that ``docs`` reads.
-    """
-    global _in_pipeline
-    files = docs.inputFiles()
-    for df in list(_pipeline_tables):
-        if df.sparkSession.sparkContext.applicationId != spark.sparkContext.applicationId:
-            _pipeline_tables.remove(df)
-        elif not any(df._stored_at.split("/goodcrawl/")[-1] in f for f in files):
-            discard(df)
-            _pipeline_tables.remove(df)
-    _in_pipeline = True
+_open: ContextVar[Scratch | None] = ContextVar("scratch", default=None)
+
+
+@contextmanager
+def scratch():
+    """Gathers the tables that are stored inside, so that their maker can remove those its result doesn't read."""
+    own, outer = Scratch(), _open.get()
+    token = _open.set(own)
     try:
-        yield
+        yield own
     finally:
-        _in_pipeline = False
+        _open.reset(token)
+        if outer is not None:
+            outer.extend(own)
+
+
+def settled(df: DataFrame, name: str, own: Scratch) -> DataFrame:
+    """``df`` stored, and all that was stored for it removed."""
+    out = stored(df, name)
+    own.drop(out)
+    return out
 
 
 def ship(spark: SparkSession) -> None:
@@ -82,8 +91,8 @@ def stored(df: DataFrame, name: str, compression: str = "zstd") -> DataFrame:
     df.write.option("compression", compression).parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._stored_at = path
-    if _in_pipeline:
-        _pipeline_tables.append(back)
+    if (own := _open.get()) is not None:
+        own.append(back)
     return back
 
 
@@ -93,6 +102,7 @@ def discard(*frames: DataFrame) -> None:
         jvm = df.sparkSession._jvm
         path = jvm.org.apache.hadoop.fs.Path(df._stored_at)
         path.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+        df._gone = True
 
 
 def numbered(docs: DataFrame, columns: dict[str, str | Column], name: str) -> DataFrame:

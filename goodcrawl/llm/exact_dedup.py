@@ -16,7 +16,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import SPACE, documents, numbered, stored, without
+from goodcrawl.llm.common import SPACE, documents, numbered, scratch, settled, stored, without
 
 #: Bytes of the digit at each level; later levels take the last width.
 WIDTHS = (64, 1 << 10, 1 << 14, 1 << 18, 1 << 22)
@@ -72,16 +72,20 @@ def exact_groups(numbered_docs: DataFrame) -> DataFrame:
 
 
 def op5_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, keep_id, group_size, kept, text_sha256 of every row of ``documents``; see ``exact_groups``. No rows without rows."""
     docs = documents(spark, sf_dir)
-    found = exact_groups(numbered(docs, {"doc_id": "doc_id", "text": "text"}, "exact"))
-    return found.select("doc_id", "keep_id", "group_size", F.col("stays").alias("kept"), "text_sha256")
+    with scratch() as own:
+        found = exact_groups(numbered(docs, {"doc_id": "doc_id", "text": "text"}, "exact"))
+        return settled(found.select("doc_id", "keep_id", "group_size", F.col("stays").alias("kept"), "text_sha256"), "exact-result", own)
 
 
 def keep_first_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one row of each group of equal texts; columns as they are. An empty table stays empty."""
-    rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns])}, "exact-rows")
-    found = exact_groups(rows.select("rid", F.col(f"row.`{id_col}`").alias("doc_id"), F.col(f"row.`{text_col}`").alias("text")))
-    gone = stored(found.where(~F.col("stays")).select("rid"), "exact-gone")
+    """``docs`` with one row of each group of equal texts; columns as they are, whatever their names. An empty table stays empty."""
+    with scratch() as own:
+        rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns])}, "exact-rows")
+        found = exact_groups(rows.select("rid", F.col(f"row.`{id_col}`").alias("doc_id"), F.col(f"row.`{text_col}`").alias("text")))
+        gone = stored(found.where(~F.col("stays")).select("rid"), "exact-gone")
+        own.drop(rows, gone)
     return without(rows, gone).select("row.*")
 
 

@@ -6,10 +6,13 @@ probability that is the sets' similarity, and are concentrated around it.
 
 Search. Rows of equal shingle sets are one class from the start. Bands of four coordinates put classes into buckets.
 In three star rounds each class is compared with one class it shares buckets with: the one that shares most, the first,
-the last. Links are verified and joined to components. What is left are pairs of classes that share a bucket and are still in different components. Small
-buckets list them; classes of large buckets meet by an exact prefix filter over their shingles, rare ones first. So no
-pair inside a group that is already connected is ever listed, nor the square of a group of loose copies, and no linked
-pair is lost that shares a bucket (at similarity 0.8, all but 5e-8 of them do).
+the last. Links are verified and joined to components. What is left are pairs of classes that share a bucket and are still
+in different components. Small buckets list them. Classes of a large bucket are described by its hub, the class that most
+rows are close to: what a class has in common with the hub, and what it has beside it. Two classes that are both apart
+from the hub's component are similar only if they share shingles outside the hub, which are rare, or if their sizes make
+up for it; see ``meeting``. So a group of loose copies around a common text doesn't list its pairs, and no linked pair is
+lost that shares a bucket (at similarity 0.8, all but 5e-8 of them do). What may still be listed are pairs of a bucket's
+second group of loose copies, around another text than the hub's, that share a rare shingle and enough counts.
 
 A pair is verified on its full shingle sets if at least ``LEAST_EQUAL`` coordinates agree; at similarity 0.8 fewer agree
 with a probability under 1e-8.
@@ -27,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import discard, documents, numbered, only, stored, without
+from goodcrawl.llm.common import bounded, discard, documents, numbered, only, scratch, settled, stored, without
 
 COORDINATES = 128
 BAND = 4
@@ -38,6 +41,8 @@ TOGETHER = 1_000_000
 KEPT_SETS = 64
 #: Rows of a bucket whose pairs are listed; larger buckets take the prefix filter.
 LISTED = 24
+#: Shingles that are frequent enough to be looked up by broadcast, at most; the step of size classes, as a logarithm.
+FREQUENT, SIZE_STEP = 10_000, 0.05
 
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 _S = np.uint64(33)
@@ -254,49 +259,75 @@ class _Search:
         self.link(rows.groupBy("rid").agg(pick.alias("b")).select(F.col("rid").alias("a"), "b"))
 
     def rest(self) -> None:
-        """All pairs that share a bucket and are still apart.
-
-        Buckets of few rows list them. Rows of the others meet by the prefix filter, which loses no pair either: with
-        shingles ordered from rare to frequent, two sets that are similar enough share one among the first few of both.
-        Where many rows share a passage, or many loose copies a text, their first shingles are their own, so these rows
-        don't meet, and the square of such a group is never listed.
-        """
-        rows = self.labelled(self.buckets.select("bucket", "rid", "size"), "rid", "label")
+        """All pairs that share a bucket and are still apart: small buckets list them, rows of large ones meet under its hub."""
+        rows = self.labelled(self.buckets.select("bucket", "rid", "size", "hub"), "rid", "label")
         mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("bucket")
         rows = stored(rows.join(mixed, "bucket"), "near-mixed")
         few = rows.where(F.col("size") <= LISTED).select("bucket", "label", "rid")
         other = few.select("bucket", F.col("label").alias("label_b"), F.col("rid").alias("b"))
         pairs = few.withColumnRenamed("rid", "a").join(other, "bucket").where("a < b AND label != label_b").select("a", "b")
-        many = stored(rows.where(F.col("size") > LISTED).select("rid", "label").distinct(), "near-many")
+        many = stored(rows.where(F.col("size") > LISTED).select("hub", "rid", "label").distinct(), "near-many")
         if not many.isEmpty():
             pairs = pairs.unionByName(self.meeting(many))
         self.link(pairs)
-        discard(rows, many)
 
     def meeting(self, rows: DataFrame) -> DataFrame:
-        """Pairs (a, b) of rows (rid, label) of different labels that can be similar enough, by the prefix filter.
-
-        Of n shingles, the longer set shares one among the first n - ceil(p n) + 1, the shorter one among the first
-        n - ceil(2 p / (1 + p) n) + 1. The overlap is bounded by what follows the shared shingle in both sets, and by what
-        precedes it in both and isn't in one set only.
+        """Pairs (a, b) of rows (hub, rid, label) of one hub and different labels that can be similar enough.
+
+        The prefix filter: with the shingles of both sets in one order, the longer set of n has a common one among its
+        first n - ceil(p n) + 1, the shorter one among its first n - ceil(2 p / (1 + p) n) + 1. The order is: shingles of
+        one set alone, those outside the hub, those of the hub; rare ones first. So the first common shingle of a pair is
+        outside the hub if any is. Pairs that have one there share it, and overlap by what both have inside at most, and
+        by what both share with others outside. Pairs that have none overlap by what both have of the hub at most; this
+        bounds the size of the partner that either can have, so the many rows of the hub's own component are met by size,
+        and rows that no size fits meet none.
         """
         p = self.percent
-        sets = stored(only(self.texts.select("rid", "text"), rows).mapInArrow(_exploded(self.k), "rid long, n int, shingle long"), "near-shingles")
-        shared = sets.groupBy("shingle").agg(F.count("*").alias("df")).where("df > 1")
-        rare_first = Window.partitionBy("rid").orderBy(F.coalesce("df", F.lit(1)), "shingle")
-        own = F.sum(F.when(F.col("df").isNull(), 1).otherwise(0)).over(Window.partitionBy("rid"))  # no other set has these
-        placed = sets.join(shared, "shingle", "left").withColumns({"pos": F.row_number().over(rare_first) - 1, "own": own})
+        sets = stored(only(self.texts.select("rid", "text"), rows.select("rid").distinct()).mapInArrow(_exploded(self.k), "rid long, n int, shingle long"), "near-shingles")
+        counts = stored(sets.groupBy("shingle").agg(F.count("*").alias("df")).where("df > 1"), "near-counts")
+        shared = stored(_with_counts(sets, counts), "near-counted")
+        inside = bounded(shared.join(bounded(rows.select(F.col("hub").alias("rid")).distinct()), "rid").select(F.col("rid").alias("hub"), "shingle", F.lit(True).alias("inside")))
+        home = bounded(rows.where("rid = hub").select("hub", F.col("label").alias("home")))
+        placed = shared.join(rows.join(home, "hub"), "rid").join(inside, ["hub", "shingle"], "left").withColumn("inside", F.col("inside").isNotNull())
+        each = Window.partitionBy("hub", "rid")
+        placed = placed.withColumns({"place": F.row_number().over(each.orderBy("inside", "df", "shingle")), "met": F.count("*").over(each), "common": F.count_if("inside").over(each)})
         n = F.col("n")
-        first = placed.where((F.col("pos") <= n - F.ceil(n * p / 100)) & F.col("df").isNotNull()).join(rows, "rid")
-        first = stored(first.select("shingle", "rid", "n", "pos", (F.col("pos") - F.col("own")).alias("before"), "label", (F.col("pos") <= n - F.ceil(n * 2 * p / (100 + p))).alias("short")), "near-first")
-        apart = first.groupBy("shingle").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("shingle")
-        first = first.join(apart, "shingle")
-        s = first.where("short").select("shingle", F.col("rid").alias("a"), F.col("n").alias("na"), F.col("pos").alias("pa"), F.col("before").alias("ea"), F.col("label").alias("la"))
-        w = first.select("shingle", F.col("rid").alias("b"), F.col("n").alias("nb"), F.col("pos").alias("pb"), F.col("before").alias("eb"), F.col("label").alias("lb"))
-        ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
-        most = F.least("ea", "eb") + F.least(F.col("na") - F.col("pa"), F.col("nb") - F.col("pb"))
-        enough = (most * (100 + p) >= (F.col("na") + F.col("nb")) * p) & (F.col("na") * 100 >= F.col("nb") * p)
-        return s.join(w, "shingle").where((F.col("la") != F.col("lb")) & ordered & enough).select("a", "b").distinct()
+        pos = n - F.col("met") + F.col("place") - 1
+        first = placed.where(pos <= n - F.ceil(n * p / 100))
+        first = stored(first.select("hub", "shingle", "rid", "label", "home", "n", "inside", "common", (F.col("met") - F.col("common")).alias("beside"), (pos <= n - F.ceil(n * 2 * p / (100 + p))).alias("short")), "near-first")
+        side = lambda rows, k: rows.select("hub", "shingle", *["bin"] * ("bin" in rows.columns), *[F.col(c).alias(c + k) for c in ("rid", "label", "n", "common", "beside")])
+        ordered = (F.col("n_a") < F.col("n_b")) | ((F.col("n_a") == F.col("n_b")) & (F.col("rid_a") < F.col("rid_b")))
+        alike = (F.col("label_a") != F.col("label_b")) & ordered & (F.col("n_a") * 100 >= F.col("n_b") * p)
+        enough = lambda most: most * (100 + p) >= (F.col("n_a") + F.col("n_b")) * p
+        both = F.least("common_a", "common_b")
+        # pairs with a common shingle outside the hub
+        out = first.where(~F.col("inside"))
+        out = out.join(out.groupBy("hub", "shingle").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("hub", "shingle"), ["hub", "shingle"])
+        pairs = side(out.where("short"), "_a").join(side(out, "_b"), ["hub", "shingle"]).where(alike & enough(both + F.least("beside_a", "beside_b")))
+        # pairs without: the shorter row by its size, the longer one by the sizes it can meet
+        step = lambda size: F.floor(F.log(size.cast("double")) / SIZE_STEP)
+        core = first.where("inside")
+        small = core.where(F.col("short") & (F.col("common") * (100 + p) >= 2 * p * n)).withColumn("bin", step(n))
+        least, most = F.ceil(n * p / 100), F.least(n, F.floor((F.col("common") * (100 + p) - n * p) / p))
+        large = core.where(most >= least).withColumn("bin", F.explode(F.sequence(step(least), step(most))))
+        strange = F.col("label") != F.col("home")
+        for s, w in ((small.where(strange), large), (small.where(~strange), large.where(strange))):
+            met = side(s, "_a").join(side(w, "_b"), ["hub", "shingle", "bin"]).where(alike & enough(both))
+            pairs = pairs.select("rid_a", "rid_b").unionByName(met.select("rid_a", "rid_b"))
+        return pairs.select(F.col("rid_a").alias("a"), F.col("rid_b").alias("b")).distinct()
+
+
+def _with_counts(sets: DataFrame, counts: DataFrame) -> DataFrame:
+    """sets (rid, n, shingle) with df, for the shingles of ``counts``.
+
+    A shingle that holds more than one in ``FREQUENT`` of the rows is looked up by broadcast: there are fewer than
+    ``FREQUENT`` such shingles, whatever the table, and none of the others is a large part of a task.
+    """
+    total = sets.count()
+    often = F.col("df") * FREQUENT > total
+    marked = sets.join(F.broadcast(counts.where(often).withColumnRenamed("df", "hot")), "shingle", "left")
+    rest = marked.where("hot IS NULL").drop("hot").join(counts.where(~often), "shingle")
+    return rest.unionByName(marked.where("hot IS NOT NULL").withColumnRenamed("hot", "df"))
 
 
 def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
@@ -329,14 +360,23 @@ def near_groups(rows: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
 
 
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = numbered(documents(spark, sf_dir), {"doc_id": "doc_id", "text": "text"}, "near")
-    found = near_groups(rows, k=4, percent=80)
-    return found.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
+    """doc_id, n_shingles, component_id, kept of every row of ``documents``; 4-word shingles, similarity 0.8.
+
+    Null, empty and blank texts have 0 shingles and are linked with nothing; a null doc_id is greater than all others and
+    is never kept; repeated rows are one class and each has its row; an empty table gives no rows; very long texts are
+    read whole, one at a time beyond a batch of ``TOGETHER`` shingles; further columns are ignored.
+    """
+    with scratch() as own:
+        rows = numbered(documents(spark, sf_dir), {"doc_id": "doc_id", "text": "text"}, "near")
+        found = near_groups(rows, k=4, percent=80)
+        return settled(found.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept")), "near-result", own)
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", k: int = 5, percent: int = 80) -> DataFrame:
-    """``docs`` with one row of each near-duplicate group; columns as they are."""
-    rows = numbered(docs, {"doc_id": id_col, "text": text_col, "row": F.struct(*[docs[c] for c in docs.columns if c != text_col])}, "near-rows")
-    gone = stored(near_groups(rows, k, percent).where(~F.col("stays")).select("rid"), "near-gone")
+    """``docs`` with one row of each near-duplicate group; columns as they are, whatever their names."""
+    with scratch() as own:
+        rows = numbered(docs, {"doc_id": id_col, "text": text_col, "row": F.struct(*[docs[c] for c in docs.columns if c != text_col])}, "near-rows")
+        gone = stored(near_groups(rows, k, percent).where(~F.col("stays")).select("rid"), "near-gone")
+        own.drop(rows, gone)
     kept = without(rows, gone)
     return kept.select(*[F.col("text").alias(c) if c == text_col else F.col(f"row.`{c}`").alias(c) for c in docs.columns])

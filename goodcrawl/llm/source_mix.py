@@ -14,7 +14,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import WORD, bounded, documents, numbered, running_total, stored
+from goodcrawl.llm.common import WORD, bounded, documents, numbered, running_total, scratch, settled, stored
 
 GOLDEN = (math.sqrt(5) - 1) / 2
 #: Cells of the grid that brings a point to its interval by an equality join.
@@ -71,7 +71,7 @@ def schedule(spark: SparkSession, targets: DataFrame, slots: int, kind: str = "g
     return running_total(drawn, ["sid"], "chunk", ["slot"], "one", "rank").select("slot", "sid", "rank")
 
 
-def settled(slots: DataFrame, targets: DataFrame, block: int) -> DataFrame:
+def closed(slots: DataFrame, targets: DataFrame, block: int) -> DataFrame:
     """sid, rank, end: the blocks each source gives and where they end, so that its target is met to the word.
 
     What the schedule draws beyond a source's target ends at it; what it leaves is drawn after it.
@@ -107,7 +107,7 @@ def mix(rows: DataFrame, weights=(1, 2, 3), epochs: int = 3, block: int | None =
     passes = passes.select("rid", "sid", "size", (F.col("epoch") * F.col("source_size") + F.col("at")).alias("from_"))
     to = F.col("from_") + F.col("size")
     parts = passes.select("rid", "sid", "from_", to.alias("to_"), F.explode(F.sequence(F.floor(F.col("from_") / block), F.floor((to - 1) / block))).alias("rank"))
-    slots = settled(stored(schedule(spark, targets, math.ceil(words / block), kind), "mix-slots"), targets, block)
+    slots = closed(stored(schedule(spark, targets, math.ceil(words / block), kind), "mix-slots"), targets, block)
     parts = parts.join(slots, ["sid", "rank"]).withColumn("words", F.least("to_", "end") - F.greatest("from_", F.col("rank") * block))
     taken = parts.where("words > 0").groupBy("rid").agg(F.sum("words").alias("taken"))
     return tape.join(taken, "rid", "left").select("rid", "doc_id", "source", "size", "source_size", "target", F.coalesce("taken", F.lit(0)).cast("long").alias("taken"))
@@ -118,18 +118,23 @@ def word_count(text):
 
 
 def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """doc_id, size, source_size, target, taken of every row of ``documents``; see ``mix``. Null and empty texts have size 0."""
     docs = documents(spark, sf_dir)
-    rows = numbered(docs, {"doc_id": "doc_id", "source": "source", "size": word_count(docs["text"])}, "mix")
-    return mix(rows).select("doc_id", "size", "source_size", "target", "taken")
+    with scratch() as own:
+        rows = numbered(docs, {"doc_id": "doc_id", "source": "source", "size": word_count(docs["text"])}, "mix")
+        return settled(mix(rows).select("doc_id", "size", "source_size", "target", "taken"), "mix-result", own)
 
 
 def mixed(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:
     """``docs`` as the mix has them: each row as often as the words taken go into its size, to the nearest whole number.
 
-    A row that the mix doesn't reach goes; at most one row a source is taken in part. Rows of no words stay once.
+    A row that the mix doesn't reach goes; at most one row a source is taken in part. Rows of no words stay once. Columns
+    stay as they are, whatever their names; an empty table stays empty.
     """
-    rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns]), "size": word_count(docs[text_col])}, "mix-rows")
-    plan = mix(rows.select("rid", F.col(f"row.`{id_col}`").alias("doc_id"), F.col(f"row.`{source_col}`").alias("source"), "size"), **options)
-    times = F.when(F.col("size") == 0, 1).otherwise(F.floor(F.col("taken") / F.col("size") + 0.5)).cast("int")
-    plan = stored(plan.select("rid", times.alias("times")), "mix-plan")
+    with scratch() as own:
+        rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns]), "size": word_count(docs[text_col])}, "mix-rows")
+        plan = mix(rows.select("rid", F.col(f"row.`{id_col}`").alias("doc_id"), F.col(f"row.`{source_col}`").alias("source"), "size"), **options)
+        times = F.when(F.col("size") == 0, 1).otherwise(F.floor(F.col("taken") / F.col("size") + 0.5)).cast("int")
+        plan = stored(plan.select("rid", times.alias("times")), "mix-plan")
+        own.drop(rows, plan)
     return rows.join(bounded(plan), "rid").where("times > 0").select("row", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("_")).select("row.*")
