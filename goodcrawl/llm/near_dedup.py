@@ -260,19 +260,25 @@ class _Search:
 
     def rest(self) -> None:
         """All pairs that share a bucket and are still apart: small buckets list them, rows of large ones meet under its hub."""
-        rows = self.labelled(self.buckets.select("bucket", "rid", "size", "hub"), "rid", "label")
+        rows = self.labelled(self.buckets.select("bucket", "rid", "size", "hub", "degree"), "rid", "label")
         mixed = rows.groupBy("bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo != hi").select("bucket")
         rows = stored(rows.join(mixed, "bucket"), "near-mixed")
         few = rows.where(F.col("size") <= LISTED).select("bucket", "label", "rid")
         other = few.select("bucket", F.col("label").alias("label_b"), F.col("rid").alias("b"))
         pairs = few.withColumnRenamed("rid", "a").join(other, "bucket").where("a < b AND label != label_b").select("a", "b")
-        many = stored(rows.where(F.col("size") > LISTED).select("hub", "rid", "label").distinct(), "near-many")
+        large = rows.where(F.col("size") > LISTED).drop("size", "bucket")
+        # a hub's own hub, and so on: the buckets of one group come to the same one, whether or not it is in each of them
+        up = stored(large.groupBy("rid").agg(F.max_by("hub", F.struct("degree", (-F.col("hub")).alias("k"))).alias("hub")), "near-hubs")
+        for _ in range(2):
+            up = stored(up.join(bounded(up.select(F.col("rid").alias("hub"), F.col("hub").alias("next"))), "hub").select("rid", F.col("next").alias("hub")), "near-hubs")
+        many = large.select("hub", "rid", "label").distinct().join(bounded(up.select(F.col("rid").alias("hub"), F.col("hub").alias("top"))), "hub")
+        many = stored(many.select(F.col("top").alias("hub"), "rid", "label").distinct(), "near-many")
         if not many.isEmpty():
             pairs = pairs.unionByName(self.meeting(many))
         self.link(pairs)
 
     def meeting(self, rows: DataFrame) -> DataFrame:
-        """Pairs (a, b) of rows (hub, rid, label) of one hub and different labels that can be similar enough.
+        """Pairs (a, b) of rows (hub, rid, label) of one hub and different labels that can be similar enough. Hubs are rows as well.
 
         The prefix filter: with the shingles of both sets in one order, the longer set of n has a common one among its
         first n - ceil(p n) + 1, the shorter one among its first n - ceil(2 p / (1 + p) n) + 1. The order is: shingles of
@@ -287,7 +293,7 @@ class _Search:
         counts = stored(sets.groupBy("shingle").agg(F.count("*").alias("df")).where("df > 1"), "near-counts")
         shared = stored(_with_counts(sets, counts), "near-counted")
         inside = bounded(shared.join(bounded(rows.select(F.col("hub").alias("rid")).distinct()), "rid").select(F.col("rid").alias("hub"), "shingle", F.lit(True).alias("inside")))
-        home = bounded(rows.where("rid = hub").select("hub", F.col("label").alias("home")))
+        home = bounded(rows.select(F.col("rid").alias("hub"), F.col("label").alias("home")).distinct().join(bounded(rows.select("hub").distinct()), "hub"))
         placed = shared.join(rows.join(home, "hub"), "rid").join(inside, ["hub", "shingle"], "left").withColumn("inside", F.col("inside").isNotNull())
         each = Window.partitionBy("hub", "rid")
         placed = placed.withColumns({"place": F.row_number().over(each.orderBy("inside", "df", "shingle")), "met": F.count("*").over(each), "common": F.count_if("inside").over(each)})
