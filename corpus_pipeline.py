@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from goodcrawl.llm import exact_dedup, language_id, near_dedup, packing, source_mix
-from goodcrawl.llm.common import discard, stored
+from goodcrawl.llm.common import discard, scratch, stored
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -53,10 +53,11 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for i, (name, stage) in enumerate(STAGES):
-        out = stage(spark, docs, sf_dir)
         if i == len(STAGES) - 1:
-            return out
-        out = stored(out, f"stage-{name}")
+            return stage(spark, docs, sf_dir)
+        with scratch() as own:
+            out = stored(stage(spark, docs, sf_dir), f"stage-{name}")
+            own.drop(out)
         if i:
             discard(docs)
         docs = out
