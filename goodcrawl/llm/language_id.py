@@ -4,6 +4,13 @@ Four pieces of evidence are added as log-likelihoods: the text (character trigra
 address suffix, and the host's prior. The markup and suffix tables and the priors are estimated from the text posteriors
 of all rows by grouped aggregation. A host's prior is smoothed towards its suffix's, and that towards the whole table's,
 so a host of few rows leans on its parent.
+
+Defined cases: a null or empty text, or one without letters, has no trigrams and its text likelihoods are all 0; such a
+row is told by what its page declares, or not at all. A null host, suffix or declaration is no evidence. Ties go to the
+language first by name. Repeated rows each have their row and count each in the estimates. Rows of a null or repeated id
+take what the pages say of their id, if any. Without labelled rows, without rows or without a language column no language
+is known and every row is ``UNKNOWN``. Very long texts are read whole. Further columns are ignored, or kept as they are
+where a table is filtered.
 """
 
 from __future__ import annotations
@@ -15,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import bounded, documents, numbered, ship, stored, without
+from goodcrawl.llm.common import bounded, documents, numbered, scratch, settled, ship, stored, without
 
 #: Labelled rows that the trigram tables are fitted on, at most: those of least hashed id.
 SAMPLE_ROWS = 2000
@@ -81,10 +88,15 @@ def fit_trigrams(rows: list[tuple[str, str]], alpha: float = 0.05) -> TrigramMod
 
 
 def fit_on(docs: DataFrame, sample_rows: int = SAMPLE_ROWS, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> TrigramModel:
-    """Fit on the labelled rows of at most ``sample_rows`` ids of ``docs``; rows without label, text or id take no part."""
+    """Fit on at most ``sample_rows`` labelled rows, of as many ids of ``docs`` at most; rows without label, text or id take no part.
+
+    Ids of least hash come first, then rows of least hash, so copies of one id can't flood the driver.
+    """
+    if lang_col not in docs.columns:
+        return fit_trigrams([])
     rows = docs.where(docs[lang_col].isNotNull() & docs[text_col].isNotNull() & docs[id_col].isNotNull()).select(docs[id_col].alias("i"), docs[text_col].alias("t"), docs[lang_col].alias("l"))
     chosen = rows.select("i").distinct().orderBy(F.xxhash64("i"), "i").limit(sample_rows)  # ids first: texts of others aren't sent
-    picked = rows.join(F.broadcast(chosen), "i", "left_semi").select("t", "l").collect()
+    picked = rows.join(F.broadcast(chosen), "i", "left_semi").orderBy(F.xxhash64("i", "t", "l"), "i").limit(sample_rows).select("t", "l").collect()
     return fit_trigrams(sorted((r.t, r.l) for r in picked))
 
 
@@ -128,9 +140,12 @@ def fuse(rows: DataFrame, languages: list[str], strength: float = STRENGTH) -> D
     """rows: doc key columns, loglik, trigrams, host, suffix, declared -> and posterior (array), lang, confidence.
 
     A null host, suffix or declaration is no evidence: it adds nothing. Rows without trigrams and other evidence get the
-    whole table's prior. Ties go to the language first by name.
+    whole table's prior. Ties go to the language first by name. Without languages
+    there is no posterior and the language is null.
     """
     k = len(languages)
+    if not k:
+        return rows.withColumns({"posterior": F.expr("CAST(array() AS ARRAY<DOUBLE>)"), "lang": F.lit(None).cast("string"), "confidence": F.lit(None).cast("double")})
     flat = F.array(*[F.lit(0.0)] * k)
     rows = rows.withColumn("post", _posterior(F.col("loglik")))
     known = rows.where("trigrams > 0")
@@ -170,38 +185,44 @@ def page_evidence(pages: DataFrame) -> DataFrame:
     return rows.where("doc_id IS NOT NULL").groupBy("doc_id").agg(*[F.min(F.when(F.col(c).isNotNull(), F.struct("page_id", c)))[c].alias(c) for c in ("declared", "suffix")])
 
 
+def told(sure: float = SURE) -> Column:
+    """Whether a fused row's language is told: its own text or page says something of it, and its posterior reaches ``sure``."""
+    return F.coalesce(((F.col("trigrams") > 0) | F.col("declared").isNotNull()) & (F.col("confidence") >= sure), F.lit(False))
+
+
 def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A row for each document: doc_id, lang, confidence, kept, text_lang (by text alone), trigrams."""
     docs = documents(spark, sf_dir)
     model = fit_on(docs)
-    liked = stored(text_likelihoods(docs.select("doc_id", "text", F.col("source").alias("host")), model), "lang")
-    rows = liked.join(page_evidence(spark.read.parquet(f"{sf_dir}/pages.parquet")), "doc_id", "left")
-    names = F.array(*[F.lit(x) for x in model.languages])
-    alone = F.element_at(names, F.array_position("loglik", F.array_max("loglik")).cast("int"))
-    out = fuse(rows, model.languages)
-    sure = (F.col("trigrams") > 0) & (F.col("confidence") >= SURE)
-    return out.select("doc_id", F.when(sure, F.col("lang")).otherwise(UNKNOWN).alias("lang"), "confidence", sure.alias("kept"), F.when(F.col("trigrams") > 0, alone).otherwise(UNKNOWN).alias("text_lang"), "trigrams")
+    with scratch() as own:
+        liked = stored(text_likelihoods(docs.select("doc_id", "text", F.col("source").alias("host")), model), "lang")
+        rows = liked.join(page_evidence(spark.read.parquet(f"{sf_dir}/pages.parquet")), "doc_id", "left")
+        names = F.array(*[F.lit(x) for x in [*model.languages, UNKNOWN]])
+        best = F.array_position("loglik", F.array_max("loglik")).cast("int") if model.languages else F.lit(1)
+        out = fuse(rows, model.languages)
+        text_lang = F.when(F.col("trigrams") > 0, F.element_at(names, best)).otherwise(UNKNOWN)
+        out = out.select("doc_id", F.when(told(), F.col("lang")).otherwise(UNKNOWN).alias("lang"), "confidence", told().alias("kept"), text_lang.alias("text_lang"), "trigrams")
+        return settled(out, "lang-result", own)
 
 
 def keep_identified(docs: DataFrame, model: TrigramModel | None = None, text_col: str = "text", host_col: str = "source", sure: float = SURE, evidence: DataFrame | None = None, id_col: str = "doc_id") -> DataFrame:
-    """``docs`` without the rows whose language can't be told: no letters at all, or no language reaches ``sure``.
+    """``docs`` without the rows whose language can't be told: by their text or their page, no language reaches ``sure``.
 
     evidence: doc_id, declared, suffix, a row for each document that pages tell of; none without it.
 
-    Null and empty texts go. The declared ``lang`` column is left as it is. Without labelled rows everything goes but
-    nothing fails.
+    Null, empty and blank texts go. The declared ``lang`` column is left as it is. Without labelled rows everything goes
+    but nothing fails.
     """
     model = model or fit_on(docs)
     if not model.languages:
         return docs.limit(0)
     rows = numbered(docs, {"row": F.struct(*[docs[c] for c in docs.columns])}, "lang-rows")
-    narrow = rows.select("rid", F.col(f"row.`{id_col}`").cast("long").alias("doc_id"), F.col(f"row.`{text_col}`").alias("text"), F.col(f"row.`{host_col}`").alias("host"))
+    narrow = rows.select("rid", F.col(f"row.`{id_col}`").cast("long").alias("doc_id"), F.col(f"row.`{text_col}`").alias("text"), F.col(f"row.`{host_col}`").alias("host"), F.coalesce(F.col(f"row.`{text_col}`").rlike(r"\S"), F.lit(False)).alias("written"))
     liked = stored(text_likelihoods(narrow, model), "lang")
     if evidence is None:
         liked = liked.withColumns({"declared": F.lit(None).cast("string"), "suffix": F.lit(None).cast("string")})
     else:
         liked = liked.join(bounded(stored(evidence, "lang-pages")), "doc_id", "left")
     scored = fuse(liked, model.languages)
-    gone = stored(scored.where((F.col("trigrams") == 0) | (F.col("confidence") < sure)).select("rid"), "lang-gone")
+    gone = stored(scored.where(~(F.col("written") & told(sure))).select("rid"), "lang-gone")
     return without(rows, gone).select("row.*")
-
