@@ -259,8 +259,8 @@ def test_licenses_against_containment(spark):
 
 def test_surrogates(spark):
     texts = ["mail a.b@mail7.example.com, A.B@mail7.example.com and c@mail7.example.com", "+1 (017) 555-7713", "4111111111111111 or 4111-1111-1111-1111", "97.51.17.173.", "Mrs. Anna Smith met Mr. Smith and Госпожа Анна Иванова", *EDGE]
-    out = {r.doc_id: r for r in pii.replaced(docs_of(spark, texts)).collect()}
-    again = {r.doc_id: r for r in pii.replaced(docs_of(spark, texts)).collect()}
+    out = {r.doc_id: r for r in pii.replaced(docs_of(spark, texts), "k").collect()}
+    again = {r.doc_id: r for r in pii.replaced(docs_of(spark, texts), "k").collect()}
     assert all(out[i].text == again[i].text for i in out)
     for i, t in enumerate(texts[:5]):  # format: classes of characters stay
         shape = lambda s: re.sub(r"[a-z]", "a", re.sub(r"[A-Z]", "A", re.sub(r"\d", "0", s)))
@@ -279,11 +279,11 @@ def test_surrogates(spark):
 def test_surrogates_stay_distinct(spark):
     given = ["Al", "Bo", "Cy", "Di", "Ed", "Fa", "Gu", "Ha", "Ike", "Jo", "Kai", "Lu", "Mo", "Ned", "Oz", "Pat", "Quin", "Ray"]
     texts = [f"Mr. {g} Smith said" for g in given] + [f"Mr. {given[0]} Smith again"]
-    out = {r.doc_id: r.text for r in pii.replaced(docs_of(spark, texts)).collect()}
+    out = {r.doc_id: r.text for r in pii.replaced(docs_of(spark, texts), "k").collect()}
     assert len({re.match(r"Mr\. \w+ \w+", t)[0] for t in out.values()}) == len(given)
     assert out[0].split()[:3] == out[len(given)].split()[:3]
     digits = spark.range(3000).select(F.format_string("%03d-%02d-%04d", F.col("id") % 900, F.col("id") % 90, F.col("id")).alias("e"))
-    made = digits.select("e", pii.surrogate(F.col("e")).alias("s"))
+    made = digits.select("e", pii.surrogate(F.col("e"), "k").alias("s"))
     assert made.select("s").distinct().count() == digits.distinct().count()
 
 
