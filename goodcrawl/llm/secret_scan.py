@@ -1,10 +1,15 @@
 """Secret scans with a trigram index: Boolean trigram queries derived from the rules, intersected, then verified.
 
-Each rule's regular expression is parsed and turned into a Boolean query over trigrams that every match must hold. The
-index is sharded by document: a row keeps the postings of its text as bits, one for each trigram that some query names,
-so intersecting postings is a test of bits beside the text and nothing is shuffled. ``postings`` gives the same index
-inverted, trigram by trigram. Candidates are verified by the expression itself; a rule without mandatory trigrams scans
-every text.
+Each rule's regular expression is parsed and turned into a Boolean query over trigrams that every match must hold: an AND
+of ORs of trigram sets. The inverted index has a posting (trigram, row) for each trigram that some query names and each row
+that holds it. A rule's postings are intersected by counting: a set is held by the rows that have as many of its trigrams
+as it has, a clause by those of any of its sets, a query by those of all its clauses. Postings carry no text and are
+counted before they are shuffled by row, so a frequent trigram gathers nothing. Only the rows found are verified, by the
+expression itself; a rule without mandatory trigrams scans every text.
+
+Defined cases: a null text is an empty one and has no spans; repeated rows and null ids each have their row; an empty table
+gives no rows; matches of a kind are leftmost and don't overlap, spans of one start go by the order of the rules; very long
+texts are read whole; further columns are ignored.
 
 All of the query path is DataFrame expressions.
 """
@@ -17,7 +22,7 @@ from itertools import product
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import documents
+from goodcrawl.llm.common import bounded, documents, numbered, scratch, settled, stored
 
 try:  # Python's own parser of regular expressions
     from re import _parser as sre
@@ -116,44 +121,33 @@ def trigram_query(pattern: str) -> list[list[frozenset[str]]]:
 
 
 class TrigramIndex:
-    """Postings of the trigrams that the rules' queries name, as bits beside each row."""
+    """Postings of the trigrams that the rules' queries name, and their intersection."""
 
     def __init__(self, rules=RULES):
         self.rules = rules
         self.queries = {r.kind: trigram_query(r.pattern) for r in rules}
         self.trigrams = sorted({t for q in self.queries.values() for clause in q for s in clause for t in s})
 
-    def bits(self, text: Column) -> Column:
-        """One BIGINT for each 60 trigrams."""
-        low = F.lower(text)
-        words = [self.trigrams[i : i + 60] for i in range(0, len(self.trigrams), 60)]
-        total = lambda w: sum((F.when(F.contains(low, F.lit(t)), F.lit(1 << j)).otherwise(F.lit(0)).cast("long") for j, t in enumerate(w)), F.lit(0).cast("long"))
-        return F.array(*[total(w) for w in words])
-
-    def candidate(self, kind: str, bits: Column) -> Column:
-        """Whether the row's postings satisfy the rule's query."""
-
-        def holds(s: frozenset[str]) -> Column:
-            out = F.lit(True)
-            for w in range(0, len(self.trigrams), 60):
-                mask = sum(1 << (self.trigrams.index(t) - w) for t in s if w <= self.trigrams.index(t) < w + 60)
-                if mask:
-                    out = out & (F.get(bits, F.lit(w // 60)).bitwiseAND(F.lit(mask)) == F.lit(mask))
-            return out
-
-        out = F.lit(True)
-        for clause in self.queries[kind]:
-            any_ = F.lit(False)
-            for s in clause:
-                any_ = any_ | holds(s)
-            out = out & any_
-        return out
+    def scans_all(self, kind: str) -> bool:
+        return not self.queries[kind]
 
     def postings(self, rows: DataFrame, key: str, text: str = "text") -> DataFrame:
-        """(trigram, key) of every row, for storing the index inverted."""
-        found = rows.select(key, self.bits(F.col(text)).alias("bits"))
-        own = F.filter(F.array(*[F.struct(F.lit(t).alias("trigram"), F.lit(i // 60).alias("w"), F.lit(1 << (i % 60)).cast("long").alias("bit")) for i, t in enumerate(self.trigrams)]), lambda x: F.get(F.col("bits"), x["w"]).bitwiseAND(x["bit"]) != 0)
-        return found.select(key, F.explode(own).alias("p")).select("p.trigram", key)
+        """(trigram, key) of every row."""
+        low = rows.select(key, F.lower(F.col(text)).alias("_low"))
+        held = F.filter(F.array(*[F.lit(t) for t in self.trigrams]), lambda t: F.contains(F.col("_low"), t))
+        return low.select(key, F.explode(held).alias("trigram")).select("trigram", key)
+
+    def needs(self, spark: SparkSession) -> DataFrame:
+        """trigram, kind, clause, alt, size, clauses: the queries as a table, a row for each trigram of each set; constants."""
+        rows = [F.struct(F.lit(t).alias("trigram"), F.lit(kind).alias("kind"), F.lit(i).alias("clause"), F.lit(j).alias("alt"), F.lit(len(s)).alias("size"), F.lit(len(q)).alias("clauses")) for kind, q in self.queries.items() for i, clause in enumerate(q) for j, s in enumerate(clause) for t in sorted(s)]
+        return spark.range(1).select(F.explode(F.array(*rows)).alias("r")).select("r.*")
+
+    def candidates(self, postings: DataFrame, key: str) -> DataFrame:
+        """key, kinds: the rows whose postings satisfy a rule's query, and these rules."""
+        met = postings.join(F.broadcast(self.needs(postings.sparkSession)), "trigram")
+        sets = met.groupBy(key, "kind", "clause", "alt", "size", "clauses").agg(F.count("*").alias("n")).where("n = size")
+        clauses = sets.groupBy(key, "kind", "clauses").agg(F.count_distinct("clause").alias("n")).where("n = clauses")
+        return clauses.groupBy(key).agg(F.collect_set("kind").alias("kinds"))
 
 
 def _spans(rule: Rule, order: int, text: Column, matches: Column, gaps: Column, values: Column) -> Column:
@@ -178,12 +172,14 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rules=
     they are.
     """
     index = TrigramIndex(rules)
-    rows = docs.select(docs[id_col].alias("_id"), F.coalesce(docs[text_col], F.lit("")).alias("_t"))
-    rows = rows.select("_id", "_t", index.bits(F.col("_t")).alias("_bits"))
+    rows = numbered(docs, {"_id": id_col, "_t": F.coalesce(docs[text_col], F.lit(""))}, "secret-rows")
+    postings = stored(index.postings(rows, "rid", "_t"), "secret-postings")
+    named = stored(index.candidates(postings, "rid"), "secret-candidates")
+    rows = rows.join(bounded(named), "rid", "left")
     none = F.expr("CAST(array() AS ARRAY<STRING>)")
     found, text = [], F.col("_t")
     for r in rules:
-        hit = index.candidate(r.kind, F.col("_bits"))
+        hit = F.lit(True) if index.scans_all(r.kind) else F.coalesce(F.array_contains("kinds", r.kind), F.lit(False))
         found.append(F.when(hit, F.regexp_extract_all(text, F.lit(r.pattern), F.lit(0))).otherwise(none).alias(f"_m_{r.kind}"))
     rows = rows.select("_id", "_t", *found)
     more = []
@@ -216,11 +212,14 @@ def redacted(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ru
 
 
 def op9_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = scan(documents(spark, sf_dir))
-    base = F.filter("spans", lambda s: s["order"] < len(BASE))
-    found = found.select("doc_id", "spans", base.alias("base"))
-    count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
-    return found.select("doc_id", *[count(r.kind) for r in BASE], F.sha2(joined(F.col("base")), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
+    """doc_id, n_assign, n_access, n_hex, base_sha256, spans of every row of ``documents``."""
+    with scratch() as own:
+        found = scan(documents(spark, sf_dir))
+        base = F.filter("spans", lambda s: s["order"] < len(BASE))
+        found = found.select("doc_id", "spans", base.alias("base"))
+        count = lambda kind: F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+        out = found.select("doc_id", *[count(r.kind) for r in BASE], F.sha2(joined(F.col("base")), 256).alias("base_sha256"), joined(F.col("spans")).alias("spans"))
+        return settled(out, "secret-result", own)
 
 
 def oracle() -> str:
