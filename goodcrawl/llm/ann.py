@@ -5,8 +5,15 @@ fill neighbour lists. Nodes are dealt to shards of bounded size. A shard's graph
 level a table of neighbour numbers), built by inserting batches, each searched on the graph so far. Inner product is
 searched as distance: vectors get one more component that makes all of a shard's norms equal, queries get 0 there.
 
-Queries are searched on every shard, in blocks: a task holds one shard's graph and one block of queries. Found nodes
-are scored again in double precision on the original vectors, and each query's best over all shards are kept.
+Queries are searched on every shard, in blocks: a task holds one shard's graph and one block of queries, searches a few
+queries at a time and keeps each one's best. Found nodes are scored again in double precision on the original vectors, and
+each query's best over all shards are kept. Shards and blocks are large, so what is shuffled (each graph once a block, each
+query once a shard) stays small beside the searches themselves.
+
+Defined cases: vectors that are null, empty, zero or hold null or non-finite components, and rows of a null id, take no
+part; vectors of another length are graphs of their own and are compared among themselves; equal vectors are all found, by
+their least ids; of several rows of one id each vector is found, and each pair of ids answers once, with its best score;
+ties go to the smaller vec_id; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -18,14 +25,16 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from goodcrawl.llm.common import ship, stored
+from goodcrawl.llm.common import scratch, settled, ship, stored
 
 #: Nodes of a shard, about; queries of a block, at most about.
-SHARD_NODES = 8192
-BLOCK_QUERIES = 2048
+SHARD_NODES = 32_768
+BLOCK_QUERIES = 16_384
+#: Cells of the table of visited nodes (queries searched together times nodes), at most about.
+VISITED = 1 << 23
 #: Neighbours of a node on the upper levels (twice as many on the lowest), and the width of the searches.
 M = 16
-EF_BUILD, EF_SEARCH = 64, 128
+EF_BUILD, EF_SEARCH = 64, 256
 LEVEL_SHARE = 16  # one node in so many is on the next level as well
 INDEX = "shard long, nodes int, dim int, vectors binary, ids array<array<long>>, levels binary, graph binary"
 
@@ -236,8 +245,9 @@ def search(index: DataFrame, queries: DataFrame, k: int, width: int = EF_SEARCH,
                 continue
             world, vectors = load_world(row)
             q = np.array(own["v"].tolist(), np.float64)
-            for a in range(0, len(q), 256):
-                part, who = q[a : a + 256], own["query_id"].to_numpy()[a : a + 256]
+            some = max(16, min(256, VISITED // max(1, row["nodes"])))
+            for a in range(0, len(q), some):
+                part, who = q[a : a + some], own["query_id"].to_numpy()[a : a + some]
                 nodes = world.search(part, max(width, 2 * k))
                 at, col = np.nonzero(nodes >= 0)
                 hit = nodes[at, col]
@@ -265,5 +275,7 @@ def exact_search(rows: DataFrame, queries: DataFrame, k: int) -> DataFrame:
 
 
 def op8_hnsw(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """query_id, rank, vec_id, score: the 20 nearest of every row of ``embeddings`` whose vec_id is divisible by 20."""
     rows = usable(spark.read.parquet(f"{sf_dir}/embeddings.parquet"))
-    return search(build_index(rows, 20), rows.where("vec_id % 20 = 0"), 20)
+    with scratch() as own:
+        return settled(search(build_index(rows, 20), rows.where("vec_id % 20 = 0"), 20), "ann-result", own)
