@@ -1,14 +1,17 @@
 """License scans: MinHash bands over overlapping text windows retrieve templates, exact shingle containment verifies them.
 
 Shingles are five words. A long template is indexed by the MinHash bands of each of its windows of ``WINDOW`` shingles, at
-every alignment; a text is cut into such windows one after the other (twelve words each, sharing four with the next), so
-an unchanged stretch of nineteen words holds a whole window and collides for certain. With ``BANDS`` bands of ``ROWS``
-values, a window of similarity s to a template's window collides with probability 1 - (1 - s^ROWS)^BANDS: 0.97 at 0.8.
+every alignment; a text is cut into such windows at every ``STEP`` shingles (twelve words each, sharing eight with the
+next), so an unchanged stretch of fifteen words holds a whole window and collides for certain. With ``BANDS`` bands of ``ROWS``
+values, a window of similarity s to a template's window collides with probability 1 - (1 - s^ROWS)^BANDS: 0.98 at 0.8.
 A short template has windows of one shingle, whose band is the shingle: any shared shingle collides. A template is found
 if the text holds ``CONTAINED`` of its shingles.
 
-Templates are a fixed short list, so their bands are constants of the plan. Everything is row-local DataFrame expressions;
-nothing is shuffled.
+Templates are a fixed short list, so their bands are constants of the plan; a list of hundreds would want them in a table.
+Everything is row-local DataFrame expressions; nothing is shuffled.
+
+Defined cases: a null, empty or short text has no windows and no licenses; repeated rows each have their row; an empty
+table gives no rows; equal containments are listed by name; very long texts are read whole; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -21,7 +24,7 @@ from pyspark.sql import functions as F
 from goodcrawl.llm.common import documents
 
 SHINGLE = 5
-WINDOW = 8
+WINDOW, STEP = 8, 4
 BANDS, ROWS = 4, 2
 CONTAINED = 0.8
 
@@ -113,7 +116,7 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
     """
     index = TemplateIndex(docs.sparkSession, templates)
     rows = docs.select(docs[id_col].alias("_id"), F.coalesce(docs[text_col], F.lit("")).alias("_t"))
-    rows = _bands(_hashed(rows, "_t").drop("_t"), WINDOW)
+    rows = _bands(_hashed(rows, "_t").drop("_t"), STEP)
     hit_long = F.arrays_overlap("bands", _longs(index.keys)) if index.keys else F.lit(False)
     hit_short = F.arrays_overlap("s", _longs(index.single)) if index.single else F.lit(False)
     rows = rows.select("_id", "s", (F.size("bands") / BANDS).cast("long").alias("n_windows"), "bands", hit_long.alias("_long"), hit_short.alias("_short"))

@@ -25,8 +25,8 @@ from goodcrawl.llm.common import documents, ship
 LONGEST = 4096
 END_ID = 2
 TOKENIZER = "word_bpe_49k.json"
-#: Chunks whose ids a worker keeps; the store starts anew beyond it.
-KEPT_CHUNKS = 1_000_000
+#: Chunks whose ids a worker keeps, and ids and characters of them; the store starts anew beyond either.
+KEPT_CHUNKS, KEPT_SIZE = 1_000_000, 32_000_000
 #: Characters of text that are tokenized together.
 TOGETHER = 4_000_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, bucket int"
@@ -49,6 +49,7 @@ class ChunkTokenizer:
 
     def _reset(self) -> None:
         self.at: dict[str, int] = {}
+        self.characters = 0
         self.starts, self.lengths, self.flat, self.used = np.zeros(1024, np.int64), np.zeros(1024, np.int64), np.zeros(1 << 16, np.uint32), 0
 
     def _learn(self, chunks: list[str]) -> None:
@@ -64,6 +65,7 @@ class ChunkTokenizer:
         self.starts[base : base + len(chunks)] = self.used + np.cumsum(sizes) - sizes
         self.flat[self.used : self.used + len(ids)] = ids
         self.used += len(ids)
+        self.characters += sum(map(len, chunks))
         self.at.update(zip(chunks, range(base, base + len(chunks)), strict=True))
 
     def ids(self, texts: pa.Array) -> list[np.ndarray]:
@@ -72,7 +74,7 @@ class ChunkTokenizer:
         coded = lists.flatten().dictionary_encode()
         chunks = coded.dictionary.to_pylist()
         new = [c for c in chunks if c not in self.at]
-        if new and len(self.at) + len(new) > self.keep:
+        if new and (len(self.at) + len(new) > self.keep or self.used + self.characters > KEPT_SIZE):
             self._reset()
             new = chunks
         if new:
@@ -161,5 +163,16 @@ def bucket_report(pieces: DataFrame, longest: int = LONGEST) -> DataFrame:
     return pieces.groupBy("bucket").agg(F.count("*").alias("sequences"), F.sum("length").alias("tokens"), F.sum(F.lit(longest) - F.col("length")).alias("padding_saved"))
 
 
+def batches(pieces: DataFrame, tokens: int = 1 << 20) -> DataFrame:
+    """pieces with ``batch``: (bucket, number) of the batch a sequence trains in, of about ``tokens`` tokens of one length.
+
+    Sequences are dealt to their bucket's batches by a hash, so no task holds a bucket; the counts of a dozen buckets size them.
+    """
+    sizes = pieces.groupBy("bucket").agg(F.greatest(F.lit(1), F.ceil(F.sum("length") / tokens)).alias("_n"))
+    rows = pieces.join(F.broadcast(sizes), "bucket")
+    return rows.withColumn("batch", F.struct("bucket", F.pmod(F.xxhash64("doc_id", "start", "sequence_id"), F.col("_n")).alias("number"))).drop("_n")
+
+
 def op4_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packed(documents(spark, sf_dir)).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
+    """doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset, bucket of each piece; see ``piece_rows``."""
+    return packed(documents(spark, sf_dir)).select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset", "bucket")
