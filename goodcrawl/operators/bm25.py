@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from goodcrawl.functions.formulas import inverse_frequency, term_weight
 from goodcrawl.functions.text import doc_length, phrases, words
+from goodcrawl.operators.ranking import numbered
 
 
 @dataclass(frozen=True)
@@ -35,15 +36,14 @@ class CollectionStats:
 def term_counts(docs: DataFrame, query: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """key, term, kind, tf of the query's terms.
 
-    The query is a few dozen terms: it becomes one map, words and phrases that aren't in it are dropped inside the row,
-    and only the rest is exploded.
+    The query is some dozen to some thousand terms: it becomes one hash set, words and phrases that aren't in it are
+    dropped inside the row, and only the rest is exploded.
     """
     terms = [r.term for r in query.select("term").distinct().collect()]
     if not terms:
         return docs.select(key, F.lit("").alias("term"), F.lit("").alias("kind"), F.lit(0).cast("long").alias("tf")).limit(0)
-    wanted = F.array(*[F.lit(t) for t in sorted(terms)])
     rows = docs.select(key, words(F.col(text)).alias("_w")).select(key, F.concat("_w", phrases(F.col("_w"))).alias("_t"))
-    rows = rows.select(key, F.filter("_t", lambda t: F.array_contains(wanted, t)).alias("_t"))
+    rows = rows.select(key, F.filter("_t", lambda t: t.isin(sorted(terms))).alias("_t"))
     # outer, as else the optimizer filters by the array's size first and makes the array a second time, inside its own lambdas
     counts = rows.select(key, F.explode_outer("_t").alias("term")).where("term IS NOT NULL").groupBy(key, "term").agg(F.count("*").alias("tf"))
     return counts.join(F.broadcast(query.select("term", "kind").distinct()), "term").select(key, "term", "kind", "tf")
@@ -79,8 +79,9 @@ def label_by_threshold(scores: DataFrame, fraction: float, maximum: DataFrame) -
 def balanced(judged: DataFrame, key: str = "doc_id") -> DataFrame:
     """As many rows of the larger class as of the smaller, the first by md5."""
     least = judged.groupBy("y").agg(F.count("*").alias("n")).agg(F.min("n").alias("n_each"))
-    order = Window.partitionBy("y").orderBy(F.md5(F.col(key).cast("string").cast("binary")), key)
-    return judged.withColumn("_r", F.row_number().over(order)).crossJoin(F.broadcast(least)).where("_r <= n_each").drop("_r", "n_each")
+    h = F.md5(F.col(key).cast("string").cast("binary"))
+    rows = numbered(judged.withColumn("_h", h), F.substring("_h", 1, 3), ["_h", key], "_r", ["y"])
+    return rows.crossJoin(F.broadcast(least)).where("_r <= n_each").drop("_r", "n_each", "_h")
 
 
 def fit_threshold(scored: DataFrame, maximum: DataFrame, steps: int = 100) -> DataFrame:

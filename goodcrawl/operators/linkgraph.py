@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from goodcrawl.functions.html import extract_links, title_of
 from goodcrawl.functions.text import words
 from goodcrawl.functions.urls import canonical_url, resolve_url
+from goodcrawl.operators.ranking import numbered
 
 
 def nav_links(pages: DataFrame) -> DataFrame:
@@ -20,7 +21,7 @@ def resolve_to_corpus(links: DataFrame, pages: DataFrame) -> DataFrame:
     """src, pos, dst, anchor, before, after: a stored page for each link.
 
     Among the other pages whose title has a word of the anchor, the one of least md5(source|link|page); if there is none,
-    the page that the md5 of source and link names.
+    the page whose number (by page_id, from 0) the md5 of source and link gives.
     """
     titles = pages.select("page_id", F.explode_outer(F.array_distinct(words(title_of(F.col("html"))))).alias("word")).where("word IS NOT NULL")
     asked = links.select("src", "pos", "href", F.explode_outer(F.array_distinct(words(F.col("anchor")))).alias("word")).where("word IS NOT NULL")
@@ -29,8 +30,9 @@ def resolve_to_corpus(links: DataFrame, pages: DataFrame) -> DataFrame:
     best = hit.groupBy("src", "pos").agg(F.min(F.struct(pick.alias("h"), "page_id")).alias("b")).select("src", "pos", F.col("b.page_id").alias("hit"))
     n = pages.agg(F.count("*").alias("n_pages"))
     other = F.conv(F.substring(F.md5(F.concat_ws("|", F.col("src").cast("string"), "href").cast("binary")), 1, 8), 16, 10).cast("long") % F.col("n_pages")
-    out = links.join(best, ["src", "pos"], "left").crossJoin(F.broadcast(n))
-    return out.select("src", "pos", F.coalesce("hit", other).alias("dst"), "anchor", "before", "after")
+    named = numbered(pages.select(F.col("page_id").alias("_page")), F.floor(F.col("_page") / 4096), ["_page"], "_nr")
+    out = links.join(best, ["src", "pos"], "left").crossJoin(F.broadcast(n)).withColumn("_nr", F.when(F.col("hit").isNull(), other + 1))
+    return out.join(named, "_nr", "left").select("src", "pos", F.coalesce("hit", "_page").alias("dst"), "anchor", "before", "after")
 
 
 def rare_term_links(docs: DataFrame, per_doc: int = 6, max_df: int = 20) -> DataFrame:

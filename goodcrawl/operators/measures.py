@@ -62,7 +62,7 @@ def stratified_sample(rows: DataFrame, sizes: dict[int, int], key: str = "page_i
     size = F.lit(0)
     for value, n in sizes.items():
         size = F.when(F.col(label) == value, n).otherwise(size)
-    return rows.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= size).drop("_r")
+    return rows.withColumn("_r", F.row_number().over(order)).where(F.col("_r") <= max(sizes.values(), default=0)).where(F.col("_r") <= size).drop("_r")
 
 
 def judged_sites(traces: DataFrame, min_pages: int = 6, how: str = "pooled") -> DataFrame:

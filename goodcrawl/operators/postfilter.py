@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from goodcrawl.operators.ranking import numbered
+
 
 def filter_sweep(trace: DataFrame, steps: int = 20, low: float = 0.0, high: float = 1.0) -> DataFrame:
     """crawl, theta, kept, judged, total: what stays of a crawl with score >= theta, for an even grid of thresholds.
@@ -29,13 +31,14 @@ def best_threshold(sweep: DataFrame) -> DataFrame:
 
 
 def filter_to_judged_count(trace: DataFrame, judged_pages: int, key: str = "page_id") -> DataFrame:
-    """crawl, judged, unjudged, total, theta: the best pages by score such that exactly so many judged ones stay (fewer, if there are fewer)."""
-    order = Window.partitionBy("crawl").orderBy(F.desc("score"), key)
-    upto = order.rowsBetween(Window.unboundedPreceding, -1)
-    rows = trace.withColumn("before", F.coalesce(F.count("quality").over(upto), F.lit(0))).where(F.col("before") < judged_pages)
-    # unjudged pages below the last judged one aren't needed
-    last = rows.where("quality IS NOT NULL").groupBy("crawl").agg(F.min(F.struct("score", (-F.col(key)).alias("k"))).alias("last"))
-    rows = rows.join(last, "crawl").where(F.struct("score", (-F.col(key)).alias("k")) >= F.col("last"))
+    """crawl, judged, unjudged, total, theta: the best pages by score such that exactly so many judged ones stay (fewer, if there are fewer).
+
+    Judged pages are numbered by score, in cells of like score; the last one that stays is the cut.
+    """
+    place = F.struct("score", (-F.col(key)).alias("k"))
+    judged = numbered(trace.where("quality IS NOT NULL").select("crawl", "score", key), F.floor(-F.col("score") * 64), [F.desc("score"), key], "_r", ["crawl"])
+    last = judged.where(F.col("_r") <= judged_pages).groupBy("crawl").agg(F.min(place).alias("last"))
+    rows = trace.join(F.broadcast(last), "crawl").where(place >= F.col("last"))
     return rows.groupBy("crawl").agg(F.count("quality").alias("judged"), (F.count("*") - F.count("quality")).alias("unjudged"), F.sum("quality").alias("total"), F.min("score").alias("theta"))
 
 

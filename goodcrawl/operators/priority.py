@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from goodcrawl.functions.urls import host_of
+from goodcrawl.operators.ranking import percent_rank
 
-POLICIES = ("fifo", "confidence", "quality_only", "product", "geometric", "ranksum", "min", "site", "random")
+POLICIES = ("fifo", "confidence", "quality_only", "product", "geometric", "ranksum", "min", "site", "site_sum", "random")
 
 
 def mean_source_quality(links: DataFrame, page_scores: DataFrame, target: str = "dst_url") -> DataFrame:
@@ -26,13 +27,14 @@ def combined(mode: str, conf: Column, quality: Column, alpha: float = 0.5) -> Co
         "geometric": F.pow(conf, F.lit(alpha)) * F.pow(F.greatest(quality, F.lit(0.0)), F.lit(1 - alpha)),
         "min": F.least(conf, quality),
         "site": conf * quality,
+        "site_sum": conf * quality,
     }[mode]
 
 
 def with_rank_sum(urls: DataFrame, alpha: float = 0.5) -> DataFrame:
     """urls with the weighted sum of both percentile ranks."""
-    rank = lambda c: F.percent_rank().over(Window.orderBy(c))
-    return urls.withColumn("ranksum", F.lit(alpha) * rank("conf") + F.lit(1 - alpha) * rank("q_mean"))
+    rows = percent_rank(percent_rank(urls, "conf", "_c"), "q_mean", "_q")
+    return rows.withColumn("ranksum", F.lit(alpha) * F.col("_c") + F.lit(1 - alpha) * F.col("_q")).drop("_c", "_q")
 
 
 def site_quality(fetched: DataFrame) -> DataFrame:

@@ -41,8 +41,9 @@ def ranked(weights: DataFrame) -> DataFrame:
 
 
 def select_top(weights: DataFrame, n_words: int = 20, n_phrases: int = 20) -> DataFrame:
-    """term, kind, rank, qt of the best words and phrases."""
-    return ranked(weights).where(F.col("rank") <= F.when(F.col("kind") == "word", n_words).otherwise(n_phrases)).select("term", "kind", "rank", "qt")
+    """term, kind, rank, qt of the best words and phrases. The literal bound lets each task drop what can't be among them."""
+    best = ranked(weights).where(F.col("rank") <= max(n_words, n_phrases))
+    return best.where(F.col("rank") <= F.when(F.col("kind") == "word", n_words).otherwise(n_phrases)).select("term", "kind", "rank", "qt")
 
 
 def split_multiword(curated: DataFrame) -> DataFrame:
@@ -54,12 +55,17 @@ def split_multiword(curated: DataFrame) -> DataFrame:
     return rows.select(F.explode("t").alias("term"), "kind").distinct()
 
 
-def select_by_curated_cutoff(weights: DataFrame, curated_terms: DataFrame, max_rank: int | None = None, fallback: int = 20) -> DataFrame:
-    """Each ranked list down to its lowest-ranked curated term; ``fallback`` terms where a list holds none of them."""
-    order = ranked(weights)
-    order = order.where(F.col("rank") <= max_rank) if max_rank else order
-    last = order.join(F.broadcast(curated_terms), ["term", "kind"], "left_semi").groupBy("kind").agg(F.max("rank").alias("last"))
-    return order.join(F.broadcast(last), "kind", "left").where(F.col("rank") <= F.coalesce("last", F.lit(fallback))).select("term", "kind", "rank", "qt")
+def select_by_curated_cutoff(weights: DataFrame, curated_terms: DataFrame, fallback: int = 20) -> DataFrame:
+    """Each ranked list down to its lowest-ranked curated term; ``fallback`` terms where a list holds none of them.
+
+    The curated terms are looked up first, so only the terms above the cut are ranked, not the whole vocabulary.
+    """
+    place = F.struct((-F.round("qt", 9)).alias("q"), "term")
+    last = weights.join(F.broadcast(curated_terms), ["term", "kind"], "left_semi").groupBy("kind").agg(F.max(place).alias("last"))
+    cut = weights.join(F.broadcast(last), "kind", "left")
+    held = ranked(cut.where(place <= F.col("last")).drop("last"))
+    other = ranked(cut.where("last IS NULL").drop("last")).where(F.col("rank") <= fallback)
+    return held.unionByName(other).select("term", "kind", "rank", "qt")
 
 
 def query_of(docs: DataFrame, judgments: DataFrame, n_words: int = 20, n_phrases: int = 20, form: str = "psv") -> DataFrame:
@@ -67,8 +73,8 @@ def query_of(docs: DataFrame, judgments: DataFrame, n_words: int = 20, n_phrases
     return select_top(weighted(term_stats(docs, judgments), form), n_words, n_phrases)
 
 
-def curated_query(docs: DataFrame, judgments: DataFrame, curated: DataFrame, max_rank: int | None = None, form: str = "psv") -> DataFrame:
-    return select_by_curated_cutoff(weighted(term_stats(docs, judgments), form), split_multiword(curated), max_rank)
+def curated_query(docs: DataFrame, judgments: DataFrame, curated: DataFrame, form: str = "psv") -> DataFrame:
+    return select_by_curated_cutoff(weighted(term_stats(docs, judgments), form), split_multiword(curated))
 
 
 def literal_query(spark: SparkSession, rows: list[tuple[str, str, float]]) -> DataFrame:

@@ -32,6 +32,15 @@ def r6(*names: str) -> dict:
     return {n: F.round(F.col(n), 6) + F.lit(0.0) for n in names}
 
 
+#: Tenths of all pages that the first-in-first-out crawl is cut at; the least is the focused crawls' budget.
+TENTHS = (4, 6, 8, 10)
+FIRST = "SELECT (count(*) * 4 + 9) // 10 AS n FROM pages"
+
+
+def _share(w: Workload, tenths: int) -> int:
+    return (w.page_count() * tenths + 9) // 10
+
+
 # --- terms and queries
 
 
@@ -121,6 +130,20 @@ def page_scores_html(w: Workload) -> DataFrame:
     return r.join(q, "page_id")
 
 
+#: Constants of a general collection, as published: documents and mean length.
+GENERAL_N, GENERAL_AVDL = 2_376_673, 15_036
+GIVEN = f"round(sum(qt * tf * ln(({GENERAL_N} - nt * m + 0.5::DOUBLE) / (nt * m + 0.5::DOUBLE)) / (2 * (0.25 + 0.75 * dl / {GENERAL_AVDL}::DOUBLE) + tf)), 4)"
+
+
+@entry(f"SELECT doc_id, coalesce(score, 0) AS score FROM documents LEFT JOIN (SELECT doc_id, {GIVEN} AS score FROM (SELECT doc_id, term, count(*) AS tf FROM dterm GROUP BY ALL) JOIN relq USING (term) JOIN df USING (term, kind) JOIN (SELECT doc_id, length(text) AS dl FROM documents) USING (doc_id), (SELECT {GENERAL_N} // (4 * count(*)) AS m FROM documents) GROUP BY doc_id) USING (doc_id)")
+def page_scores_given(w: Workload) -> DataFrame:
+    """Relevance scores with the constants of a general collection, in which the topic is a quarter as dense as here."""
+    own, n = w.stats("relevance"), w.table("documents").count()
+    df = own.df.withColumn("nt", F.col("nt") * F.lit(GENERAL_N // (4 * n) if n else 0))
+    given = bm25.CollectionStats.given(GENERAL_N, GENERAL_AVDL, df)
+    return bm25.score_pages(w.table("documents"), w.relevance_query(), given).select("doc_id", F.round("score", 4).alias("score"))
+
+
 @entry("SELECT 'relevance' AS query, round(max_score, 4) AS max_score FROM mx_rel UNION ALL SELECT 'quality', round(max_score, 4) FROM mx_qual")
 def max_score(w: Workload) -> DataFrame:
     one = lambda x: w.maximum(x).select(F.lit(x).alias("query"), F.round("max_score", 4).alias("max_score"))
@@ -143,10 +166,10 @@ def search_topk(w: Workload) -> DataFrame:
     return bm25.search(w.table("documents"), w.relevance_query(), w.stats("relevance"), 20, w.doc_scores("quality"), 0.3)
 
 
-@entry()
+@entry("SELECT doc_id, score, quality, length, round(0.6 * percent_rank() OVER (ORDER BY score) + 0.3 * percent_rank() OVER (ORDER BY quality) + 0.1 * percent_rank() OVER (ORDER BY length), 6) AS mixed FROM (SELECT doc_id, round(score, 6) AS score FROM ds_rel WHERE round(score, 6) > 0 ORDER BY round(score, 6) DESC, doc_id LIMIT 50) JOIN (SELECT doc_id, round(score, 6) AS quality FROM ds_qual) USING (doc_id) JOIN (SELECT doc_id, n_chars AS length FROM documents) USING (doc_id)")
 def search_reranked(w: Workload) -> DataFrame:
     found = bm25.search(w.table("documents"), w.relevance_query(), w.stats("relevance"), 50)
-    more = w.table("documents").select("doc_id", F.col("n_chars").alias("length")).join(w.doc_scores("quality").withColumnRenamed("score", "quality"), "doc_id")
+    more = w.table("documents").select("doc_id", F.col("n_chars").alias("length")).join(w.doc_scores("quality").select("doc_id", F.round("score", 6).alias("quality")), "doc_id")
     return bm25.rerank(found.join(more, "doc_id"), {"score": 0.6, "quality": 0.3, "length": 0.1}).withColumns(r6("score", "quality", "mixed"))
 
 
@@ -323,9 +346,9 @@ def bfs_levels(w: Workload) -> DataFrame:
     return w.fifo(20).select("page_id", F.col("round").alias("depth"), "step")
 
 
-@entry("SELECT crawl, step, page_id, host FROM fifo JOIN ptext USING (page_id) WHERE step <= 100")
+@entry("SELECT crawl, step, page_id, host FROM fifo JOIN ptext USING (page_id)")
 def crawl_trace_fifo(w: Workload) -> DataFrame:
-    return w.fifo(20).where("step <= 100").select("crawl", "step", "page_id", "host")
+    return w.fifo(20).select("crawl", "step", "page_id", "host")
 
 
 def _shown(trace: DataFrame) -> DataFrame:
@@ -368,6 +391,22 @@ def crawl_trace_geometric(w: Workload) -> DataFrame:
     return _shown(w.crawl("geometric"))
 
 
+@entry()
+def crawl_trace_min(w: Workload) -> DataFrame:
+    return _shown(w.crawl("min"))
+
+
+@entry()
+def crawl_trace_ranksum(w: Workload) -> DataFrame:
+    return _shown(w.crawl("ranksum"))
+
+
+@entry()
+def crawl_trace_site_sum(w: Workload) -> DataFrame:
+    """Sites by the accumulated instead of the mean quality of their fetched pages."""
+    return _shown(w.crawl("site_sum"))
+
+
 @entry()
 def crawl_summary(w: Workload) -> DataFrame:
     columns = ["crawl", "step", "round", "page_id", "host", "m"]
@@ -378,9 +417,9 @@ def crawl_summary(w: Workload) -> DataFrame:
 @entry()
 def replay_sequential(w: Workload) -> DataFrame:
     """The strictly sequential queue, one page at a time, for three policies."""
-    edges = w.edges().withColumn("conf", w.tree().confidence(F.col("mask")))
+    pages = w.site_pages().select(F.col("page_id").alias("dst"))
     plans = [("replay_fifo", "fifo"), ("replay_confidence", "confidence"), ("replay_quality", "product")]
-    return crawl.replay_exact(edges, w.page_scores("quality"), w.seeds(5), plans, 60)
+    return crawl.replay_exact(w.edges().join(pages, "dst", "left_semi"), w.page_scores("quality"), w.tree(), w.seeds(5), plans, w.page_count())
 
 
 # --- measures along crawls
@@ -422,12 +461,12 @@ def assessor_agreement(w: Workload) -> DataFrame:
     return measures.agreement(_two_raters(w)).withColumns(r6("agreement", "kappa"))
 
 
-SAMPLE = "SELECT page_id, label FROM (SELECT page_id, label, row_number() OVER (PARTITION BY label ORDER BY md5('sample' || page_id), page_id) AS r FROM plab) WHERE r <= CASE label WHEN 1 THEN 30 ELSE 12 END"
+SAMPLE = "SELECT page_id, label FROM (SELECT page_id, label, row_number() OVER (PARTITION BY label ORDER BY md5('sample' || page_id), page_id) AS r FROM plab) WHERE r <= CASE label WHEN 1 THEN 300 ELSE 120 END"
 
 
 @entry(SAMPLE)
 def stratified_sample(w: Workload) -> DataFrame:
-    return measures.stratified_sample(w.labels(), {1: 30, 0: 12})
+    return measures.stratified_sample(w.labels(), {1: 300, 0: 120})
 
 
 @entry(
@@ -435,7 +474,7 @@ def stratified_sample(w: Workload) -> DataFrame:
 )
 def rf_validation(w: Workload) -> DataFrame:
     truth = _two_raters(w).where("rater = 1").select("page_id", F.col("verdict").alias("truth"))
-    out = measures.confusion(measures.stratified_sample(w.labels(), {1: 30, 0: 12}).join(truth, "page_id"))
+    out = measures.confusion(measures.stratified_sample(w.labels(), {1: 300, 0: 120}).join(truth, "page_id"))
     return out.withColumns(r6("accuracy", "success_relevant", "success_irrelevant", "recall_relevant", "recall_irrelevant"))
 
 
@@ -495,6 +534,21 @@ def quality_curve_crawls(w: Workload) -> DataFrame:
     return measures.quality_curve(w.three(), 10).withColumns(r6("total"))
 
 
+@entry()
+def quality_curve_relevant_crawls(w: Workload) -> DataFrame:
+    return measures.quality_curve(w.three(), 10, True).withColumns(r6("total"))
+
+
+@entry()
+def aaq_relevant_curve_crawls(w: Workload) -> DataFrame:
+    return measures.class_curve(w.three(), w.classes(), "AAQ", True, 10)
+
+
+@entry()
+def baq_curve_crawls(w: Workload) -> DataFrame:
+    return measures.class_curve(w.three(), w.classes(), "BAQ", False, 10)
+
+
 @entry()
 def quality_gain(w: Workload) -> DataFrame:
     return measures.quality_gain(measures.quality_total(w.three()), "confidence").withColumns(r6("total", "ratio"))
@@ -613,24 +667,27 @@ def best_threshold(w: Workload) -> DataFrame:
     return postfilter.best_threshold(_sweep(w.fifo_judged())).withColumns(r6("total"))
 
 
-SIZES = (80, 120, 160, 200)
-PREFIX = "SELECT crawl || size AS crawl, page_id, quality, score FROM fj_few JOIN (VALUES " + ", ".join(f"({s})" for s in SIZES) + ") v(size) ON step <= size"
-EQUAL = f"SELECT crawl, count(quality) AS judged, count(*) - count(quality) AS unjudged, sum(quality) AS total, min(score) AS theta FROM (SELECT *, max(CASE WHEN quality IS NOT NULL THEN r END) OVER (PARTITION BY crawl) AS last FROM (SELECT *, row_number() OVER (PARTITION BY crawl ORDER BY score DESC, page_id) AS r, count(quality) OVER (PARTITION BY crawl ORDER BY score DESC, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM ({PREFIX})) WHERE before < 30) WHERE r <= last GROUP BY crawl"
+PREFIX = "SELECT crawl || size AS crawl, page_id, quality, score FROM fj_few JOIN (SELECT (count(*) * k + 9) // 10 AS size FROM pages, (VALUES " + ", ".join(f"({k})" for k in TENTHS) + ") v(k) GROUP BY k) ON step <= size"
+EQUAL = f"SELECT crawl, count(quality) AS judged, count(*) - count(quality) AS unjudged, sum(quality) AS total, min(score) AS theta FROM (SELECT *, max(CASE WHEN quality IS NOT NULL THEN r END) OVER (PARTITION BY crawl) AS last FROM (SELECT *, row_number() OVER (PARTITION BY crawl ORDER BY score DESC, page_id) AS r, count(quality) OVER (PARTITION BY crawl ORDER BY score DESC, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS before FROM ({PREFIX})) WHERE before < (SELECT count(quality) FROM fj_few, ({FIRST}) WHERE step <= n)) WHERE r <= last GROUP BY crawl"
 
 
-def _equal(w: Workload) -> DataFrame:
-    return postfilter.filter_to_judged_count(postfilter.prefixes(w.fifo_judged(), list(SIZES)), 30)
+def _equal(w: Workload, judged: int) -> DataFrame:
+    """The growing first-in-first-out crawls, each filtered so that as many judged pages stay."""
+    return postfilter.filter_to_judged_count(postfilter.prefixes(w.fifo_judged(), [_share(w, k) for k in TENTHS]), judged)
 
 
 @entry(f"SELECT crawl, judged, unjudged, round(total, 6) + 0.0 AS total, round(theta, 6) AS theta FROM ({EQUAL})")
 def postfilter_equal_judged(w: Workload) -> DataFrame:
-    return _equal(w).withColumns(r6("total", "theta"))
+    """As many judged pages as the smallest of the crawls has."""
+    judged = w.fifo_judged().where(F.col("step") <= _share(w, TENTHS[0])).agg(F.count("quality")).first()[0]
+    return _equal(w, judged).withColumns(r6("total", "theta"))
 
 
 @entry()
 def crossover(w: Workload) -> DataFrame:
-    total = measures.quality_total(w.three()).where("crawl = 'quality'").select("total").first()
-    return postfilter.crossover(_equal(w), float(total.total) if total else 0.0).withColumns(r6("total", "theta"))
+    """As many judged pages as the unfiltered quality crawl has, and whether the filtered crawls pass its total."""
+    row = measures.quality_total(w.three()).where("crawl = 'quality'").first()
+    return postfilter.crossover(_equal(w, row.judged if row else 0), float(row.total) if row else 0.0).withColumns(r6("total", "theta"))
 
 
 # --- joins, windows, time
@@ -685,16 +742,18 @@ def event_sessions(w: Workload) -> DataFrame:
     return live.site_sessions(live.crawl_log(w.table("events")))
 
 
-@entry("SELECT page_id FROM fifo WHERE step <= 100 EXCEPT SELECT page_id FROM fifo_few WHERE step <= 100")
+@entry(f"SELECT page_id FROM fifo, ({FIRST}) WHERE step <= n EXCEPT SELECT page_id FROM fifo_few, ({FIRST}) WHERE step <= n")
 def crawl_difference(w: Workload) -> DataFrame:
-    """Pages that the crawl from many seeds has among its first hundred and the one from few seeds hasn't."""
-    first = lambda k: w.fifo(k).where("step <= 100").select("page_id")
+    """Pages that the crawl from many seeds has among its first two fifths of all pages and the one from few seeds hasn't."""
+    n = _share(w, 4)
+    first = lambda k: w.fifo(k).where(F.col("step") <= n).select("page_id")
     return first(20).subtract(first(5))
 
 
-@entry("SELECT page_id FROM fifo WHERE step <= 100 INTERSECT SELECT page_id FROM fifo_few WHERE step <= 100")
+@entry(f"SELECT page_id FROM fifo, ({FIRST}) WHERE step <= n INTERSECT SELECT page_id FROM fifo_few, ({FIRST}) WHERE step <= n")
 def crawl_intersection(w: Workload) -> DataFrame:
-    first = lambda k: w.fifo(k).where("step <= 100").select("page_id")
+    n = _share(w, 4)
+    first = lambda k: w.fifo(k).where(F.col("step") <= n).select("page_id")
     return first(20).intersect(first(5))
 
 

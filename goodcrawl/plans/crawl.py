@@ -16,11 +16,13 @@ from pyspark.sql import functions as F
 
 from goodcrawl.functions.text import md5_order
 from goodcrawl.operators.gaintree import Tree
-from goodcrawl.operators.priority import combined
+from goodcrawl.operators.priority import combined, with_rank_sum
 from goodcrawl.operators.ranking import numbered
-from goodcrawl.sources.tables import stored
+from goodcrawl.sources.tables import stored, together
 
 STEP_CHUNK = 1024
+#: Pages of a round, at most.
+MAX_BATCH = 50_000
 
 
 @dataclass(frozen=True)
@@ -28,6 +30,8 @@ class CrawlPlan:
     """policy: a priority. source_query: the name of the query whose page scores drive it, for the record.
 
     ``per_host_cap`` bounds a round's pages of one host, out of politeness; ``rescore`` lets queued URLs gain evidence.
+    A round pops at most ``MAX_BATCH`` pages, whatever ``batch`` says, so a round's pages fit a task and a broadcast; a
+    larger budget takes more rounds. The evaluator's own query (``evaluator``) may drive the queue only if ``leak`` says so.
     """
 
     policy: str = "product"
@@ -38,11 +42,17 @@ class CrawlPlan:
     rescore: bool = True
     per_host_cap: int | None = None
     name: str | None = None
+    evaluator: str = "relevance"
+    leak: bool = False
+
+    def __post_init__(self):
+        if self.leaky and not self.leak:
+            raise ValueError("the evaluator's query would drive the queue")
 
     @property
     def leaky(self) -> bool:
         """Whether the evaluator's own query drives the queue."""
-        return self.policy not in ("fifo", "confidence", "random") and self.source_query == "relevance"
+        return self.policy not in ("fifo", "confidence", "random") and self.source_query == self.evaluator
 
 
 def seed_pages(topical: DataFrame, k: int, key: str = "page_id") -> DataFrame:
@@ -89,7 +99,7 @@ def run_rounds(edges: DataFrame, pages: DataFrame, scores: DataFrame, tree: Tree
     edges = edges.join(pages.select(F.col("page_id").alias("dst")), "dst", "left_semi")
     queue = seeds.select(F.col("page_id").alias("dst"), F.lit(0).cast("long").alias("mask"), F.lit(0.0).alias("q_sum"), F.lit(0).cast("long").alias("m"), F.struct(F.lit(0).cast("long").alias("step"), F.col("rank").cast("int").alias("pos")).alias("found"))
     queue = stored(queue, "queue")
-    trace, total, round_ = None, 0, 0
+    trace, parts, total, round_ = None, [], 0, 0
     while total < plan.budget:
         conf = tree.confidence(F.col("mask")) if tree else F.lit(0.5)
         rows = queue.withColumn("conf", F.when(F.col("m") > 0, conf).otherwise(F.lit(1.0))).withColumn("q_mean", F.when(F.col("m") > 0, F.col("q_sum") / F.col("m")))
@@ -98,11 +108,11 @@ def run_rounds(edges: DataFrame, pages: DataFrame, scores: DataFrame, tree: Tree
         elif plan.policy == "random":
             rows = rows.withColumn("priority", F.conv(F.substring(md5_order("random", F.col("dst")), 1, 8), 16, 10).cast("double"))
         elif plan.policy == "ranksum":
-            rank = lambda c: F.percent_rank().over(Window.orderBy(c))
-            rows = rows.withColumn("priority", F.lit(plan.alpha) * rank("conf") + F.lit(1 - plan.alpha) * rank("q_mean"))
+            rows = with_rank_sum(rows, plan.alpha).withColumnRenamed("ranksum", "priority")
         else:
-            if plan.policy == "site" and trace is not None:
-                known = trace.join(scores, "page_id").groupBy("host").agg(F.avg("score").alias("q_host"))
+            if plan.policy in ("site", "site_sum") and trace is not None:
+                of_site = F.avg("score") if plan.policy == "site" else F.sum("score")
+                known = trace.join(scores, "page_id").groupBy("host").agg(of_site.alias("q_host"))
                 rows = rows.join(pages.select(F.col("page_id").alias("dst"), "host"), "dst").join(known, "host", "left").withColumn("q_mean", F.coalesce("q_host", "q_mean")).drop("host", "q_host")
             rows = rows.withColumn("priority", combined(plan.policy, F.col("conf"), F.col("q_mean"), plan.alpha))
         seed = F.col("m") == 0
@@ -111,16 +121,17 @@ def run_rounds(edges: DataFrame, pages: DataFrame, scores: DataFrame, tree: Tree
         if plan.per_host_cap:
             hosts = rows.join(pages.select(F.col("page_id").alias("dst"), "host"), "dst")
             rows = hosts.withColumn("_h", F.row_number().over(Window.partitionBy("host").orderBy(*order))).where(F.col("_h") <= plan.per_host_cap).drop("_h", "host")
-        best = rows.orderBy(*order).limit(min(plan.batch, plan.budget - total))
+        best = rows.orderBy(*order).limit(min(plan.batch, MAX_BATCH, plan.budget - total))
         popped = best.withColumn("step", F.row_number().over(Window.orderBy(*order)).cast("long") + total)
         popped = stored(popped.join(pages.select(F.col("page_id").alias("dst"), "url", "host"), "dst").select(F.col("dst").alias("page_id"), "step", F.lit(round_).alias("round"), "url", "host", "priority", "m", F.col("found.step").alias("parent")), "popped")
         new = popped.count()
         if not new:
             break
         total += new
-        trace = popped if trace is None else stored(trace.unionByName(popped), "trace")
+        parts.append(popped)
+        trace = together(parts)
         round_ += 1
-        got = F.broadcast(popped.select(F.col("page_id").alias("src"), "step"))  # a batch: its size is the plan's
+        got = F.broadcast(popped.select(F.col("page_id").alias("src"), "step"))  # at most MAX_BATCH narrow rows
         fresh = edges.join(got, "src").join(scores.select(F.col("page_id").alias("src"), "score"), "src", "left")
         fresh = fresh.join(trace.select(F.col("page_id").alias("dst")), "dst", "left_anti")
         fresh = fresh.groupBy("dst").agg(F.bit_or("mask").alias("mask"), F.sum(F.coalesce("score", F.lit(0.0))).alias("q_sum"), F.count("*").alias("m"), F.min(F.struct("step", F.col("pos").cast("int").alias("pos"))).alias("found"))
@@ -135,17 +146,26 @@ def run_rounds(edges: DataFrame, pages: DataFrame, scores: DataFrame, tree: Tree
     return trace.select(F.lit(name).alias("crawl"), "step", "round", "page_id", "url", "host", "priority", "m", "parent")
 
 
-def replay_exact(edges: DataFrame, scores: DataFrame, seeds: DataFrame, plans: list[tuple[str, str]], budget: int) -> DataFrame:
+def replay_exact(edges: DataFrame, scores: DataFrame, tree: Tree | None, seeds: DataFrame, plans: list[tuple[str, str]], budget: int) -> DataFrame:
     """crawl, step, page_id by a strictly sequential queue, one task a crawl: for checking rounds on graphs that fit a task.
 
-    plans: (name, policy) of fifo, confidence, quality_only or product. edges need src, dst, pos, conf: the confidence of
-    the link taken alone; an URL's confidence is its best link's.
+    plans: (name, policy) of fifo, confidence, quality_only, product, geometric or min. edges as ``run_rounds`` takes them. What an
+    URL has gathered is what a round merges: evidence of all its links, sum and number of source scores, least discovery.
     """
     spark = edges.sparkSession
     kinds = F.broadcast(spark.createDataFrame(plans, "crawl string, policy string"))
-    own = edges.join(scores.select(F.col("page_id").alias("src"), "score"), "src", "left").select("src", "dst", "pos", "conf", F.coalesce("score", F.lit(0.0)).alias("score"), F.lit(None).cast("long").alias("rank"))
-    start = seeds.select(F.lit(None).cast("long").alias("src"), F.col("page_id").alias("dst"), F.lit(None).cast("int").alias("pos"), F.lit(1.0).alias("conf"), F.lit(0.0).alias("score"), "rank")
+    own = edges.join(scores.select(F.col("page_id").alias("src"), "score"), "src", "left").select("src", "dst", "pos", "mask", F.coalesce("score", F.lit(0.0)).alias("score"), F.lit(None).cast("long").alias("rank"))
+    start = seeds.select(F.lit(None).cast("long").alias("src"), F.col("page_id").alias("dst"), F.lit(None).cast("int").alias("pos"), F.lit(0).cast("long").alias("mask"), F.lit(0.0).alias("score"), "rank")
     rows = own.unionByName(start).join(kinds, F.lit(True))
+    nodes = tree.nodes if tree else {}
+
+    def confidence(mask: int) -> float:
+        if not nodes:
+            return 0.5
+        n = nodes[0]
+        while "bit" in n:
+            n = nodes[n["yes"] if mask >> n["bit"] & 1 else n["no"]]
+        return (n["n1"] + 1) / (n["n0"] + n["n1"] + 2)
 
     def run(pdf):
         import pandas as pd
@@ -153,33 +173,32 @@ def replay_exact(edges: DataFrame, scores: DataFrame, seeds: DataFrame, plans: l
         policy, name = pdf["policy"].iloc[0], pdf["crawl"].iloc[0]
         links: dict[int, list] = {}
         for r in pdf[pdf["src"].notna()].sort_values(["src", "pos"]).itertuples():
-            links.setdefault(int(r.src), []).append((int(r.dst), int(r.pos), r.conf, r.score))
-        state, heap, done, out = {}, [], set(), []
+            links.setdefault(int(r.src), []).append((int(r.dst), int(r.pos), int(r.mask), r.score))
+        held, heap, done, out = {}, [], set(), []
 
-        def push(node: int) -> None:
-            conf, q, m, found = state[node]
-            value = {"fifo": 0.0, "confidence": conf, "quality_only": q / m if m else 0.0, "product": conf * (q / m if m else 0.0)}[policy]
-            heapq.heappush(heap, (0 if m == 0 else 1, -round(value, 9), found, node))
+        def place(page: int) -> tuple:
+            mask, q, m, found = held[page]
+            if not m:
+                return (0, 0.0, found, page)
+            c, q = confidence(mask), q / m
+            value = {"fifo": 0.0, "confidence": c, "quality_only": q, "product": c * q, "geometric": c**0.5 * max(q, 0.0) ** 0.5, "min": min(c, q)}[policy]
+            return (1, -round(value, 9), found, page)
 
         for r in pdf[pdf["src"].isna()].itertuples():
-            state[int(r.dst)] = (1.0, 0.0, 0, (0, int(r.rank)))
-            push(int(r.dst))
+            held[int(r.dst)] = (0, 0.0, 0, (0, int(r.rank)))
+            heapq.heappush(heap, place(int(r.dst)))
         while heap and len(out) < budget:
-            node = heapq.heappop(heap)[-1]
-            if node in done:
+            top = heapq.heappop(heap)
+            page = top[-1]
+            if page in done or top != place(page):  # it has been fetched, or has another place by now
                 continue
-            done.add(node)
-            out.append(node)
-            seen = set()
-            for dst, pos, conf, score in links.get(node, []):
-                if dst in done or dst in seen:
-                    continue
-                seen.add(dst)
-                c, q, m, found = state.get(dst, (0.0, 0.0, 0, (len(out), pos)))
-                if dst in state and m == 0:
-                    continue
-                state[dst] = (max(c, conf), q + score, m + 1, found)
-                push(dst)
+            done.add(page)
+            out.append(page)
+            for dst, pos, mask, score in links.get(page, []):
+                if dst not in done:
+                    old, q, m, found = held.get(dst, (0, 0.0, 0, (len(out), pos)))
+                    held[dst] = (old | mask, q + score, m + 1, min(found, (len(out), pos)))
+                    heapq.heappush(heap, place(dst))
         return pd.DataFrame({"crawl": name, "step": range(1, len(out) + 1), "page_id": out})
 
     return rows.groupBy("crawl").applyInPandas(run, "crawl string, step long, page_id long")

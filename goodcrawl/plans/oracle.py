@@ -75,8 +75,8 @@ CTE = {
     "relq": "SELECT term, kind, rank, qt FROM rt WHERE rank <= 20",
     "cur": "SELECT string_split(lower(trim(p)), ' ') AS w FROM (VALUES " + ", ".join(f"({lit(c)})" for c in CURATED) + ") v(p)",
     "curt": "SELECT DISTINCT term, kind FROM (SELECT w[1] AS term, 'word' AS kind FROM cur WHERE len(w) = 1 UNION ALL SELECT unnest(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1])), 'phrase' FROM cur WHERE len(w) > 1)",
-    "cutq": "SELECT kind, max(rank) AS last FROM rq JOIN curt USING (term, kind) WHERE rank <= 60 GROUP BY kind",
-    "qualq": "SELECT term, kind, rank, qt FROM rq LEFT JOIN cutq USING (kind) WHERE rank <= 60 AND rank <= coalesce(last, 20)",
+    "cutq": "SELECT kind, max(rank) AS last FROM rq JOIN curt USING (term, kind) GROUP BY kind",
+    "qualq": "SELECT term, kind, rank, qt FROM rq LEFT JOIN cutq USING (kind) WHERE rank <= coalesce(last, 20)",
     "coll": "SELECT count(*)::DOUBLE AS big_n, avg(length(coalesce(text, ''))) AS avdl FROM documents",
     "df": "SELECT term, kind, count(*) AS nt FROM inc GROUP BY ALL",
     "ptext": f"SELECT page_id, url, {host('url')} AS host, {visible('html')} AS body FROM pages",

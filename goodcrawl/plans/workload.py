@@ -23,8 +23,6 @@ from goodcrawl.sources.tables import load, stored
 CURATED = ("nicht", "sich", "ist", "der die das", "einen auch", "werden")
 SEEDS, FEW_SEEDS = 20, 5
 FRACTION = 0.25
-#: Ranks that the curated cut looks at.
-MAX_RANK = 60
 
 _made: dict[tuple, object] = {}
 
@@ -62,7 +60,7 @@ class Workload:
         return self.once("relevance-query", lambda: terms.select_top(terms.weighted(self.term_stats())))
 
     def quality_query(self) -> DataFrame:
-        return self.once("quality-query", lambda: terms.curated_query(self.table("documents"), self.quality_judged().where("fold < 2"), self.curated(), MAX_RANK))
+        return self.once("quality-query", lambda: terms.curated_query(self.table("documents"), self.quality_judged().where("fold < 2"), self.curated()))
 
     def stats(self, which: str) -> bm25.CollectionStats:
         query = self.relevance_query() if which == "relevance" else self.quality_query()
@@ -148,11 +146,14 @@ class Workload:
     def crawl(self, policy: str, source: str = "quality", budget_share: float = 0.4, k: int = FEW_SEEDS, name: str | None = None) -> DataFrame:
         def make() -> DataFrame:
             budget = max(10, int(self.table("pages").count() * budget_share))
-            plan = CrawlPlan(policy=policy, source_query=source, budget=budget, batch=max(5, budget // 10), name=name)
+            plan = CrawlPlan(policy=policy, source_query=source, budget=budget, batch=max(5, budget // 10), name=name, leak=source == "relevance")
             return run_rounds(self.edges(), self.site_pages(), self.page_scores(source), self.tree(), self.seeds(k), plan)
 
         return self.once(f"crawl-{policy}-{source}-{budget_share}-{k}", make)
 
+    def page_count(self) -> int:
+        return self.table("pages").count()
+
     def three(self, budget_share: float = 0.4, k: int = FEW_SEEDS) -> DataFrame:
         """The breadth-first, confidence and quality crawls of equal budget, with label, score and quality."""
         def make() -> DataFrame:

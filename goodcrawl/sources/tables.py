@@ -72,4 +72,11 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """``df`` written to the shared folder and read back: a version that survives lost executors."""
     path = f"{shared_dir(df.sparkSession)}/goodcrawl/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    back = df.sparkSession.read.schema(df.schema).parquet(path)
+    back._stored_at = path
+    return back
+
+
+def together(parts: list[DataFrame]) -> DataFrame:
+    """Stored tables of one shape as one scan."""
+    return parts[0].sparkSession.read.schema(parts[0].schema).parquet(*[p._stored_at for p in parts])
