@@ -65,9 +65,15 @@ SQL_FUNCTIONS = {
     "bm25_w(tf DOUBLE, dl DOUBLE, avdl DOUBLE, nt DOUBLE, big_n DOUBLE)": ("DOUBLE", "tf * ln((big_n - nt + 0.5) / (nt + 0.5)) / (2 * (0.25 + 0.75 * dl / avdl) + tf)"),
     "rsj_weight(r DOUBLE, n DOUBLE, big_r DOUBLE, big_n DOUBLE)": ("DOUBLE", "ln(((r + 0.5) * (big_n - n - big_r + r + 0.5)) / ((n - r + 0.5) * (big_r - r + 0.5)))"),
 }
+# SQL bodies of entropy in bits and of gain ratio, which stand on each other in this order.
+SQL_GAIN = {
+    "entropy_bits(a DOUBLE, b DOUBLE)": ("DOUBLE", "if(a > 0, -a / (a + b) * log2(a / (a + b)), 0D) + if(b > 0, -b / (a + b) * log2(b / (a + b)), 0D)"),
+    "gain_bits(p1 DOUBLE, p0 DOUBLE, n1 DOUBLE, n0 DOUBLE)": ("DOUBLE", "entropy_bits(n1, n0) - (p1 + p0) / (n1 + n0) * entropy_bits(p1, p0) - (n1 + n0 - p1 - p0) / (n1 + n0) * entropy_bits(n1 - p1, n0 - p0)"),
+    "gain_ratio(p1 DOUBLE, p0 DOUBLE, n1 DOUBLE, n0 DOUBLE)": ("DOUBLE", "coalesce(gain_bits(p1, p0, n1, n0) / nullif(entropy_bits(p1 + p0, n1 + n0 - p1 - p0), 0D), 0D)"),
+}
 
 
 def register_sql_functions(spark: SparkSession) -> None:
     """SQL functions of the same meaning; the optimizer inlines them."""
-    for head, (kind, body) in SQL_FUNCTIONS.items():
+    for head, (kind, body) in (SQL_FUNCTIONS | SQL_GAIN).items():
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURNS {kind} RETURN {body}")

@@ -41,13 +41,28 @@ def extract_links(pages: DataFrame, width: int = 50, key: str = "page_id", html:
     rows = pages.select(F.col(key), F.regexp_replace(F.coalesce(F.col(html), F.lit("")), HIDDEN, " ").alias("_h"))
     rows = rows.select(key, F.regexp_extract_all("_h", F.lit(LINK), F.lit(1)).alias("_u"), F.regexp_extract_all("_h", F.lit(LINK), F.lit(2)).alias("_a"), F.split("_h", LINK, -1).alias("_g"))
     shown = lambda arr: F.transform(arr, lambda x: _shown(x))
-    rows = rows.where(F.size("_u") > 0).select(key, "_u", shown(F.col("_a")).alias("_a"), shown(F.col("_g")).alias("_g"))
-    # the page's visible text up to each link, and the text's pieces in order
-    rows = rows.select(key, F.size("_u").alias("_n"), "_u", "_a", F.flatten(F.zip_with("_g", F.concat("_a", F.array(F.lit(""))), lambda g, a: F.array(g, a))).alias("_t"), F.posexplode_outer("_u").alias("pos", "_x")).where("pos IS NOT NULL")
-    before = F.array_join(F.slice("_t", F.lit(1), F.col("pos") * 2 + 1), "")
-    after = F.array_join(F.slice("_t", F.col("pos") * 2 + 3, F.size("_t")), "")
-    href = F.replace(F.regexp_replace("_x", r"""^["']|["']$""", ""), F.lit("&amp;"), F.lit("&"))
-    return rows.select(key, "pos", href.alias("href"), F.trim(F.get("_a", F.col("pos"))).alias("anchor"), F.right(before, F.lit(width)).alias("before"), F.left(after, F.lit(width)).alias("after"))
+    rows = rows.select(key, "_u", shown(F.col("_a")).alias("_a"), shown(F.col("_g")).alias("_g"))
+    # the visible text's pieces in order: before the first link, its anchor, between it and the second, ...
+    rows = rows.select(key, "_u", "_a", F.flatten(F.zip_with("_g", F.concat("_a", F.array(F.lit(""))), lambda g, a: F.array(g, a))).alias("_t"))
+    # of a piece no more than its ``width`` outer characters can be a link's surroundings
+    ends = lambda cut: F.transform("_t", lambda x: cut(x, F.lit(width)))
+    rows = rows.select(key, "_u", "_a", ends(F.right).alias("_tails"), ends(F.left).alias("_heads"))
+    near = 2 * width
+
+    def before(i: Column) -> Column:
+        count = i * 2 + 1
+        text = F.array_join(F.slice("_tails", F.greatest(F.lit(1), count - near + 1), F.least(count, F.lit(near))), "")
+        whole = F.array_join(F.slice("_tails", F.lit(1), count), "")
+        return F.right(F.when((count <= near) | (F.length(text) >= width), text).otherwise(whole), F.lit(width))
+
+    def after(i: Column) -> Column:
+        text = F.array_join(F.slice("_heads", i * 2 + 3, F.lit(near)), "")
+        whole = F.array_join(F.slice("_heads", i * 2 + 3, F.size("_heads")), "")
+        return F.left(F.when((F.size("_heads") - i * 2 - 2 <= near) | (F.length(text) >= width), text).otherwise(whole), F.lit(width))
+
+    href = lambda x: F.replace(F.regexp_replace(x, r"""^["']|["']$""", ""), F.lit("&amp;"), F.lit("&"))
+    link = lambda x, i: F.struct(i.alias("pos"), href(x).alias("href"), F.trim(F.get("_a", i)).alias("anchor"), before(i).alias("before"), after(i).alias("after"))
+    return rows.select(key, F.inline_outer(F.transform("_u", link))).where("pos IS NOT NULL")
 
 
 def link_context(before: Column, after: Column, whole_words: bool = True) -> Column:

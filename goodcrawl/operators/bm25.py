@@ -33,35 +33,44 @@ class CollectionStats:
         return cls(float(row.n), float(row.avdl or 1.0), df)
 
 
-def term_counts(docs: DataFrame, query: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """key, term, kind, tf of the query's terms.
+def _occurrences(docs: DataFrame, query: DataFrame, key: str, text: str) -> DataFrame:
+    """key, dl, term: a row for each occurrence of a query term, and one with a null term for a text that holds none.
 
-    The query is some dozen to some thousand terms: it becomes one hash set, words and phrases that aren't in it are
-    dropped inside the row, and only the rest is exploded.
+    The query is some dozen to some thousand terms: it becomes one hash set, and words and phrases that aren't in it are
+    dropped inside the row.
     """
-    terms = [r.term for r in query.select("term").distinct().collect()]
-    if not terms:
-        return docs.select(key, F.lit("").alias("term"), F.lit("").alias("kind"), F.lit(0).cast("long").alias("tf")).limit(0)
-    rows = docs.select(key, words(F.col(text)).alias("_w")).select(key, F.concat("_w", phrases(F.col("_w"))).alias("_t"))
-    rows = rows.select(key, F.filter("_t", lambda t: t.isin(sorted(terms))).alias("_t"))
+    terms = sorted(r.term for r in query.select("term").distinct().collect())
+    rows = docs.select(key, doc_length(F.col(text)).alias("dl"), words(F.col(text)).alias("_w"))
+    rows = rows.select(key, "dl", F.concat("_w", phrases(F.col("_w"))).alias("_t"))
+    rows = rows.select(key, "dl", F.filter("_t", lambda t: t.isin(terms)).alias("_t"))
     # outer, as else the optimizer filters by the array's size first and makes the array a second time, inside its own lambdas
-    counts = rows.select(key, F.explode_outer("_t").alias("term")).where("term IS NOT NULL").groupBy(key, "term").agg(F.count("*").alias("tf"))
+    return rows.select(key, "dl", F.explode_outer("_t").alias("term"))
+
+
+def term_counts(docs: DataFrame, query: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+    """key, term, kind, tf of the query's terms."""
+    counts = _occurrences(docs, query, key, text).where("term IS NOT NULL").groupBy(key, "term").agg(F.count("*").alias("tf"))
     return counts.join(F.broadcast(query.select("term", "kind").distinct()), "term").select(key, "term", "kind", "tf")
 
 
+def _weighed(docs: DataFrame, query: DataFrame, stats: CollectionStats, key: str, text: str, floor: float | None) -> DataFrame:
+    """key, term, kind, tf, dl, qt, w; for a text without query terms one row of nulls. One scan gives counts and lengths."""
+    counts = _occurrences(docs, query, key, text).groupBy(key, "dl", "term").agg(F.count("*").alias("tf"))
+    known = query.select("term", "kind", "qt").join(F.broadcast(stats.df.select("term", "kind", "nt")), ["term", "kind"], "left")
+    rows = counts.join(F.broadcast(known), "term", "left")
+    w = term_weight(F.col("tf"), F.col("dl"), F.coalesce("nt", F.lit(0)), F.lit(stats.n), F.lit(stats.avdl), floor=floor)
+    return rows.select(key, "term", "kind", "tf", "dl", "qt", F.when(F.col("qt").isNotNull(), w).alias("w"))
+
+
 def term_weights(docs: DataFrame, query: DataFrame, stats: CollectionStats, key: str = "doc_id", text: str = "text", floor: float | None = None) -> DataFrame:
     """key, term, kind, tf, dl, qt, w."""
-    lengths = docs.select(key, doc_length(F.col(text)).alias("dl"))
-    rows = term_counts(docs, query, key, text).join(lengths, key).join(F.broadcast(query.select("term", "kind", "qt")), ["term", "kind"])
-    rows = rows.join(F.broadcast(stats.df), ["term", "kind"], "left")
-    w = term_weight(F.col("tf"), F.col("dl"), F.coalesce("nt", F.lit(0)), F.lit(stats.n), F.lit(stats.avdl), floor=floor)
-    return rows.select(key, "term", "kind", "tf", "dl", "qt", w.alias("w"))
+    return _weighed(docs, query, stats, key, text, floor).where("term IS NOT NULL")
 
 
 def score_pages(docs: DataFrame, query: DataFrame, stats: CollectionStats, key: str = "doc_id", text: str = "text", floor: float | None = None) -> DataFrame:
-    """key, score: the sum of query weight times term weight; 0 for a document without query terms."""
-    sums = term_weights(docs, query, stats, key, text, floor).groupBy(key).agg(F.sum(F.col("qt") * F.col("w")).alias("score"))
-    return docs.select(key).join(sums, key, "left").select(key, F.coalesce("score", F.lit(0.0)).alias("score"))
+    """key, score: the sum of query weight times term weight; 0 for a document without query terms. One row for each key."""
+    sums = _weighed(docs, query, stats, key, text, floor).groupBy(key).agg(F.sum(F.col("qt") * F.col("w")).alias("score"))
+    return sums.select(key, F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
 def max_score(query: DataFrame, stats: CollectionStats) -> DataFrame:

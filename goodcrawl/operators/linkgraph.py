@@ -46,6 +46,21 @@ def rare_term_links(docs: DataFrame, per_doc: int = 6, max_df: int = 20) -> Data
     return pairs.groupBy("src", "dst").agg(F.min("word").alias("word"))
 
 
+def with_surroundings(links: DataFrame, docs: DataFrame, width: int = 50) -> DataFrame:
+    """src, dst, pos, dst_url, anchor, before, after: links through a word as links of pages.
+
+    The word is the anchor, ``width`` characters on each side of where it first stands are its surroundings, the target's
+    source is its address. A document's links are numbered by their targets; ``rare_term_links`` bounds their number.
+    """
+    places = links.withColumn("pos", (F.row_number().over(Window.partitionBy("src").orderBy("dst")) - 1).cast("int"))
+    rows = places.join(docs.select(F.col("doc_id").alias("src"), F.col("text").alias("_t")), "src")
+    at = F.instr(F.lower("_t"), F.col("word"))
+    first = F.greatest(F.lit(1), at - width)
+    before, after = F.substring("_t", first, at - first), F.substring("_t", at + F.length("word"), F.lit(width))
+    rows = rows.select("src", "dst", "pos", F.col("word").alias("anchor"), before.alias("before"), after.alias("after"))
+    return rows.join(docs.select(F.col("doc_id").alias("dst"), F.col("source").alias("dst_url")), "dst")
+
+
 def coorder_links(lineitem: DataFrame, key: str = "l_suppkey") -> DataFrame:
     """src, dst, orderkey: items of an order, smaller line number to larger. An order has a handful of lines, so this join is bounded."""
     a = lineitem.select("l_orderkey", F.col("l_linenumber").alias("i"), F.col(key).alias("src"))

@@ -549,6 +549,27 @@ def baq_curve_crawls(w: Workload) -> DataFrame:
     return measures.class_curve(w.three(), w.classes(), "BAQ", False, 10)
 
 
+@entry("SELECT src, dst, pos FROM dle")
+def document_links(w: Workload) -> DataFrame:
+    return w.doc_links().select("src", "dst", "pos")
+
+
+@entry()
+def harvest_curve_documents(w: Workload) -> DataFrame:
+    """The three crawls over documents linked by rare words, a tenth of all."""
+    return measures.harvest_curve(w.doc_crawls(), 10).withColumns(r6("level"))
+
+
+@entry()
+def quality_curve_documents(w: Workload) -> DataFrame:
+    return measures.quality_curve(w.doc_crawls(), 10).withColumns(r6("total"))
+
+
+@entry("SELECT page_id, step FROM fifo_docs, (SELECT greatest(10, floor(count(*) * 0.1)) AS n FROM documents) WHERE step <= n")
+def crawl_trace_fifo_documents(w: Workload) -> DataFrame:
+    return w.doc_crawls().where("crawl = 'fifo'").select("page_id", "step")
+
+
 @entry()
 def quality_gain(w: Workload) -> DataFrame:
     return measures.quality_gain(measures.quality_total(w.three()), "confidence").withColumns(r6("total", "ratio"))
@@ -802,6 +823,103 @@ def collection_sketches(w: Workload) -> DataFrame:
     return n.crossJoin(docs.agg(F.percentile_approx(size, 0.5, 1000).alias("median_about"), F.percentile(size, 0.5).alias("median")))
 
 
+# --- built-in functions on the given tables
+
+
+@entry("SELECT k, n, mean_value, '{\"k\":' || k || ',\"n\":' || n || '}' AS packed FROM (SELECT json_extract(props, '$.k')::INT AS k, count(*) AS n, round(avg(value), 6) AS mean_value FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL GROUP BY ALL)")
+def event_props(w: Workload) -> DataFrame:
+    """Events by a number in their JSON: read by a declared schema, filtered by path, written back."""
+    e = w.table("events").where(F.get_json_object("props", "$.k").isNotNull()).select(F.from_json("props", "k INT").alias("p"), "value")
+    rows = e.groupBy(F.col("p.k").alias("k")).agg(F.count("*").alias("n"), F.round(F.avg("value"), 6).alias("mean_value"))
+    return rows.select("k", "n", "mean_value", F.to_json(F.struct("k", "n")).alias("packed"))
+
+
+# Fixed text: the same in both engines.
+ABOVE = "SELECT c_custkey, c_nationkey, round(c_acctbal - (SELECT avg(i.c_acctbal) FROM {p}customer i WHERE i.c_nationkey = o.c_nationkey), 4) AS above FROM {p}customer o WHERE c_acctbal > (SELECT avg(i.c_acctbal) FROM {p}customer i WHERE i.c_nationkey = o.c_nationkey) AND EXISTS (SELECT 1 FROM {p}orders WHERE o_custkey = c_custkey AND o_totalprice > (SELECT avg(o_totalprice) FROM {p}orders)) AND NOT EXISTS (SELECT 1 FROM {p}orders WHERE o_custkey = c_custkey AND o_orderstatus = 'P')"
+HOPS = "WITH RECURSIVE hop(page_id, hops) AS (SELECT page_id, 0 FROM {seed} UNION ALL SELECT dst, hops + 1 FROM hop JOIN {links} ON src = page_id WHERE hops < 2) SELECT page_id, min(hops) AS hops FROM hop GROUP BY page_id"
+
+
+@entry(ABOVE.format(p=""))
+def customers_above_mean(w: Workload) -> DataFrame:
+    """Correlated scalar subquery, EXISTS and NOT EXISTS in SQL; the optimizer makes joins of them."""
+    for name in ("customer", "orders"):
+        w.table(name).createOrReplaceTempView("goodcrawl_" + name)
+    return w.spark.sql(ABOVE.format(p="goodcrawl_"))
+
+
+@entry("SELECT * FROM (" + HOPS.format(seed="seed_few", links="res") + ")")
+def pages_within_two_hops(w: Workload) -> DataFrame:
+    """A recursive query in SQL; its paths aren't made distinct on the way, so deep crawls belong to ``bfs_levels``."""
+    w.seeds(5).createOrReplaceTempView("goodcrawl_seeds")
+    w.resolved().select("src", "dst").createOrReplaceTempView("goodcrawl_links")
+    return w.spark.sql(HOPS.format(seed="goodcrawl_seeds", links="goodcrawl_links"))
+
+
+@entry("SELECT o_orderkey, dense_rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS kind, rank() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority) AS place, ntile(3) OVER o AS third, round(cume_dist() OVER (PARTITION BY o_custkey ORDER BY o_orderpriority), 6) AS upto, first_value(o_orderkey) OVER o AS first_key, lead(o_orderkey) OVER o AS next_key, nth_value(o_orderkey, 2) OVER (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_key FROM orders WINDOW o AS (PARTITION BY o_custkey ORDER BY o_totalprice, o_orderkey)")
+def order_places(w: Workload) -> DataFrame:
+    """Ranking and offset functions over each customer's orders."""
+    kind, size = (Window.partitionBy("o_custkey").orderBy(*c) for c in (["o_orderpriority"], ["o_totalprice", "o_orderkey"]))
+    whole = size.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return w.table("orders").select("o_orderkey", F.dense_rank().over(kind).alias("kind"), F.rank().over(kind).alias("place"), F.ntile(3).over(size).alias("third"), F.round(F.cume_dist().over(kind), 6).alias("upto"), F.first("o_orderkey").over(size).alias("first_key"), F.lead("o_orderkey").over(size).alias("next_key"), F.nth_value("o_orderkey", 2).over(whole).alias("second_key"))
+
+
+@entry("SELECT event_type, arg_min(event_id, (value, event_id)) AS least, arg_max(event_id, (value, event_id)) AS most, bool_or(value > 100) AS any_large, bool_and(value > 0) AS all_positive, round(corr(value, user_id), 6) + 0.0 AS value_user, round(stddev_samp(value), 6) AS spread, round(var_pop(value), 4) AS variance FROM events GROUP BY event_type")
+def outcome_statistics(w: Workload) -> DataFrame:
+    value = F.col("value")
+    by = F.struct("value", "event_id")
+    return w.table("events").groupBy("event_type").agg(F.min_by("event_id", by).alias("least"), F.max_by("event_id", by).alias("most"), F.bool_or(value > 100).alias("any_large"), F.bool_and(value > 0).alias("all_positive"), (F.round(F.corr("value", "user_id"), 6) + 0.0).alias("value_user"), F.round(F.stddev_samp("value"), 6).alias("spread"), F.round(F.var_pop("value"), 4).alias("variance"))
+
+
+@entry()
+def distinct_users_sketch(w: Workload) -> DataFrame:
+    """Distinct users of each outcome by sketches, and of all by their union, beside the exact numbers."""
+    e = w.table("events")
+    per = e.groupBy("event_type").agg(F.hll_sketch_agg("user_id", 14).alias("s"), F.count_distinct("user_id").alias("users"))
+    total = per.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("about")).crossJoin(e.agg(F.count_distinct("user_id").alias("users")))
+    return per.select("event_type", F.hll_sketch_estimate("s").alias("about"), "users").unionByName(total.select(F.lit("all").alias("event_type"), "about", "users"))
+
+
+@entry("SELECT user_id FROM (SELECT user_id FROM events WHERE event_type = 'view' EXCEPT ALL SELECT user_id FROM events WHERE event_type = 'click')")
+def views_beyond_clicks(w: Workload) -> DataFrame:
+    """A row for each view that a user has beyond their clicks: difference of bags."""
+    of = lambda t: w.table("events").where(F.col("event_type") == t).select("user_id")
+    return of("view").exceptAll(of("click"))
+
+
+@entry("SELECT user_id FROM (SELECT user_id FROM events WHERE event_type = 'view' INTERSECT ALL SELECT user_id FROM events WHERE event_type = 'click')")
+def views_with_clicks(w: Workload) -> DataFrame:
+    of = lambda t: w.table("events").where(F.col("event_type") == t).select("user_id")
+    return of("view").intersectAll(of("click"))
+
+
+@entry(r"SELECT page_id, regexp_extract(url, '^([a-z]+):', 1) AS scheme, regexp_extract(url, '^[a-z]+://([^/?#]+)', 1) AS host, regexp_extract(url, '^[a-z]+://[^/?#]+([^?#]*)', 1) AS path, nullif(regexp_extract(url, '[?&]page=([^&#]*)', 1), '') AS page, split_part(regexp_extract(url, '^[a-z]+://([^/?#]+)', 1), '.', 1) AS label FROM pages")
+def url_parts(w: Workload) -> DataFrame:
+    part = lambda name, *more: F.try_parse_url(F.col("url"), F.lit(name), *[F.lit(m) for m in more])
+    return w.table("pages").select("page_id", F.lower(part("PROTOCOL")).alias("scheme"), part("HOST").alias("host"), part("PATH").alias("path"), part("QUERY", "page").alias("page"), F.substring_index(part("HOST"), ".", 1).alias("label"))
+
+
+@entry("SELECT user_id, count(*) FILTER (event_type = 'view') AS views, count(DISTINCT event_type) AS kinds, string_agg(DISTINCT event_type, ' ' ORDER BY event_type) AS names, round(count(*) FILTER (event_type = 'view') / count(*)::DOUBLE, 6) AS share FROM events GROUP BY user_id")
+def outcome_map(w: Workload) -> DataFrame:
+    """Each user's outcomes as a map from kind to number."""
+    per = w.table("events").groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    maps = per.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m"), F.sum("n").alias("n"))
+    views = F.coalesce(F.try_element_at("m", F.lit("view")), F.lit(0).cast("long"))
+    return maps.select("user_id", views.alias("views"), F.size("m").cast("long").alias("kinds"), F.array_join(F.sort_array(F.map_keys("m")), " ").alias("names"), F.round(views / F.col("n"), 6).alias("share"))
+
+
+@entry("SELECT user_id AS site, count(*) AS n_late FROM (SELECT user_id, ts, max(ts) OVER (PARTITION BY user_id ORDER BY md5('late' || event_id) ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS seen FROM events) WHERE ts < seen - INTERVAL '1 hour' GROUP BY user_id")
+def late_events(w: Workload) -> DataFrame:
+    """Late rows of each site, were the log to arrive in a fixed random order."""
+    from goodcrawl.streaming import live
+
+    return live.late_of(live.crawl_log(w.table("events")), 3600, text.md5_order("late", F.col("event_id")))
+
+
+@entry("SELECT count(DISTINCT term) AS words, (SELECT quantile_cont(length(coalesce(text, '')), 0.5) FROM documents) AS median FROM (SELECT unnest(w) AS term FROM docw)")
+def collection_exact(w: Workload) -> DataFrame:
+    return collection_sketches(w).select("words", "median")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     def bind(f: Callable[[Workload], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
         return lambda spark, sf_dir: f(Workload(spark, sf_dir))

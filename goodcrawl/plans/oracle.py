@@ -123,6 +123,10 @@ for name, k in (("", SEEDS), ("_few", FEW_SEEDS)):
     CTE[f"walk{name}"] = f"SELECT page_id AS node, 0 AS lvl, [rank] AS path FROM seed{name} UNION ALL SELECT r.dst, w.lvl + 1, min(list_append(w.path, r.pos::BIGINT)) FROM walk{name} w JOIN res r ON r.src = w.node WHERE w.lvl < 20 GROUP BY r.dst, w.lvl + 1"
     CTE[f"fifo{name}"] = f"SELECT 'fifo' AS crawl, node AS page_id, lvl AS depth, row_number() OVER (ORDER BY lvl, path) AS step FROM (SELECT node, min(lvl) AS lvl, arg_min(path, lvl) AS path FROM walk{name} GROUP BY node)"
     CTE[f"fj{name}"] = f"SELECT f.*, t.host, label, q.score, centred AS quality FROM fifo{name} f JOIN ptext t USING (page_id) JOIN plab USING (page_id) JOIN ps_qual q USING (page_id) LEFT JOIN cen ON t.host = cen.site"
+CTE["dle"] = "SELECT src, dst, (row_number() OVER (PARTITION BY src ORDER BY dst) - 1)::INT AS pos FROM rl"
+CTE["dseed"] = f"SELECT doc_id AS page_id, row_number() OVER (ORDER BY md5('seed' || doc_id), doc_id) AS rank FROM documents WHERE lang = 'de' ORDER BY rank LIMIT {FEW_SEEDS}"
+CTE["walk_docs"] = "SELECT page_id AS node, 0 AS lvl, [rank] AS path FROM dseed UNION ALL SELECT r.dst, w.lvl + 1, min(list_append(w.path, r.pos::BIGINT)) FROM walk_docs w JOIN dle r ON r.src = w.node WHERE w.lvl < 20 GROUP BY r.dst, w.lvl + 1"
+CTE["fifo_docs"] = "SELECT node AS page_id, row_number() OVER (ORDER BY lvl, path) AS step FROM (SELECT node, min(lvl) AS lvl, arg_min(path, lvl) AS path FROM walk_docs GROUP BY node)"
 CTE["slk"] = f"SELECT DISTINCT s.host AS src_site, t.host AS dst_site FROM res JOIN ptext s ON src = s.page_id JOIN ptext t ON dst = t.page_id WHERE s.host != t.host"
 
 

@@ -166,6 +166,47 @@ class Workload:
 
         return self.once(f"three-{budget_share}-{k}", make)
 
+    # crawls over the graph of documents that share rare words
+    def doc_links(self) -> DataFrame:
+        return self.once("doc-links", lambda: linkgraph.with_surroundings(self.rare_links(), self.table("documents")))
+
+    def doc_examples(self) -> DataFrame:
+        def make() -> DataFrame:
+            merged = linkfeat.merge_evidence(self.doc_links().withColumn("features", linkfeat.link_evidence()))
+            return merged.join(self.topic_judged().withColumnRenamed("doc_id", "dst"), "dst")
+
+        return self.once("doc-examples", make)
+
+    def doc_features(self) -> list[str]:
+        return self.once("doc-features", lambda: linkfeat.vocabulary_list(linkfeat.informative_features(self.doc_examples().where("fold < 2"))))
+
+    def doc_tree(self) -> Tree:
+        train = self.doc_examples().where("fold < 2").select(linkfeat.mask_of(F.col("features"), self.doc_features()).alias("mask"), "y")
+        return self.once("doc-tree", lambda: fit_tree(train, self.doc_features()))
+
+    def doc_edges(self) -> DataFrame:
+        return self.once("doc-edges", lambda: prepared_edges(self.doc_links(), linkfeat.mask_of(linkfeat.link_evidence(), self.doc_features())))
+
+    def doc_seeds(self, k: int = FEW_SEEDS) -> DataFrame:
+        return seed_pages(self.table("documents").where(F.col("lang") == self.topic).select(F.col("doc_id").alias("page_id")), k)
+
+    def doc_crawls(self, budget_share: float = 0.1, k: int = FEW_SEEDS) -> DataFrame:
+        """Breadth-first, confidence and quality crawls of documents, with label, score and their source's centred rating."""
+        def make() -> DataFrame:
+            docs = self.table("documents")
+            nodes = docs.select(F.col("doc_id").alias("page_id"), F.col("source").alias("url"), F.col("source").alias("host"))
+            scores = {x: self.doc_scores(x).withColumnRenamed("doc_id", "page_id") for x in ("relevance", "quality")}
+            budget, columns = max(10, int(docs.count() * budget_share)), ["crawl", "step", "page_id", "host"]
+            out = bfs_levels(self.doc_edges(), self.doc_seeds(k), budget).join(nodes, "page_id").select(F.lit("fifo").alias("crawl"), "step", "page_id", "host")
+            for policy, name in (("confidence", "confidence"), ("product", "quality")):
+                plan = CrawlPlan(policy=policy, budget=budget, batch=max(5, budget // 10), name=name)
+                out = out.unionByName(run_rounds(self.doc_edges(), nodes, scores["quality"], self.doc_tree(), self.doc_seeds(k), plan).select(columns))
+            labels = bm25.label_by_threshold(scores["relevance"], FRACTION, self.maximum()).select("page_id", "label")
+            rated = judgments.centre_ratings(judgments.site_ratings(docs.select("doc_id", "source").join(self.table("labels"), "doc_id", "left"), 6, "source"))
+            return out.join(labels, "page_id").join(scores["quality"], "page_id").join(rated.select(F.col("site").alias("host"), F.col("centred").alias("quality")), "host", "left")
+
+        return self.once(f"doc-crawls-{budget_share}-{k}", make)
+
     def labels(self) -> DataFrame:
         """page_id, label: page score above the fraction of the maximum."""
         return bm25.label_by_threshold(self.page_scores("relevance"), FRACTION, self.maximum()).select("page_id", "label")

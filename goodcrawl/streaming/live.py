@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -92,3 +92,16 @@ def latest(rows: DataFrame) -> DataFrame:
     """The last version of each URL's row."""
     names = [c for c in rows.columns if c not in ("url", "batch")]
     return rows.groupBy("url").agg(F.max_by(F.struct(*names), "batch").alias("r")).select("url", "r.*")
+
+
+def late_rows(query) -> int:
+    """Rows that a stream's stateful operators have dropped as later than the watermark, over the progress it still keeps."""
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in p["stateOperators"])
+
+
+def late_of(log: DataFrame, delay_seconds: int, order="event_id") -> DataFrame:
+    """site, n_late of a stored log: rows that came, in the order of ``order`` (a column), further behind their site's latest time."""
+    before = Window.partitionBy("site").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    at = F.unix_micros("ts")
+    rows = log.withColumn("_seen", F.max(at).over(before)).where(at < F.col("_seen") - delay_seconds * 1_000_000)
+    return rows.groupBy("site").agg(F.count("*").alias("n_late"))

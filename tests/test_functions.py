@@ -85,3 +85,30 @@ def test_sql_names(spark):
     formulas.register_sql_functions(spark)
     assert spark.sql("SELECT laplace(3D, 4D) AS v").first().v == pytest.approx(2 / 3)
     assert spark.sql("SELECT bm25_w(3D, 100D, 100D, 10D, 1000D) AS v").first().v == pytest.approx(3 * math.log(990.5 / 10.5) / 5)
+
+
+def test_surroundings_far_apart(spark):
+    """More empty pieces than the near ones that are looked at first; long pieces; and all against plain joining."""
+    page = "left side words " + "<a href=e></a>" * 120 + "<a href=x>X</a>" + "<a href=e></a>" * 120 + "right side words " + "y" * 300 + "<a href=z>Z</a>"
+    rows = html.extract_links(spark.createDataFrame([(1, page), (2, None), (3, "no link")], "page_id long, html string")).orderBy("pos").collect()
+    assert len(rows) == 242 and {r.page_id for r in rows} == {1}
+    got = {r.href: r for r in rows if r.href != "e"}
+    assert (got["x"].before, got["x"].after) == ("left side words ", ("right side words " + "y" * 300)[:50])
+    assert (got["z"].before, got["z"].after) == ("y" * 50, "")
+
+
+def test_batch_forms(spark):
+    from goodcrawl.functions import vectorised
+
+    pages = [("<p>a &amp; b</p><script>x</script> <b>c</b>",), (None,), ("",), ("&lt;i&gt;&nbsp;&quot;q&quot;",)]
+    df = spark.createDataFrame(pages, "h string").select(html.visible_text(F.col("h")).alias("a"), vectorised.visible_text_batch("h").alias("b"))
+    assert all(r.a == r.b for r in df.collect())
+    sums = spark.createDataFrame([(1, 2.0, 3.0), (1, None, 4.0), (1, 1.0, 0.5), (2, None, None)], "g int, qt double, w double").groupBy("g").agg(vectorised.bm25_sum("qt", "w").alias("s"))
+    assert {r.g: r.s for r in sums.collect()} == {1: 6.5, 2: 0.0}
+
+
+def test_gain_ratio_in_sql(spark):
+    formulas.register_sql_functions(spark)
+    df = spark.createDataFrame([(3.0, 1.0, 5.0, 9.0), (0.0, 0.0, 4.0, 4.0), (2.0, 0.0, 2.0, 6.0)], "p1 double, p0 double, n1 double, n0 double")
+    for r in df.select(F.expr("gain_ratio(p1, p0, n1, n0)").alias("a"), formulas.gain_ratio(*[F.col(c) for c in df.columns]).alias("b")).collect():
+        assert r.a == pytest.approx(r.b)

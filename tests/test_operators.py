@@ -48,7 +48,9 @@ def test_tree_against_search(spark):
     assert all((r.c > 0.5) == (r.y == 1) for r in got) and tree.depth() == 2
     best = max(range(3), key=lambda b: gaintree.split_value(sum(y for m, y in rows if m >> b & 1), sum(1 - y for m, y in rows if m >> b & 1), 6, 18))
     assert tree.nodes[0]["bit"] == best
-    assert len(gaintree.prune_pessimistic(tree).nodes) >= 1
+    assert gaintree.prune_pessimistic(tree).depth() == 2  # every split tells
+    noise = gaintree.Tree(["f0"], {0: {"n0": 4, "n1": 6, "bit": 0, "yes": 1, "no": 2}, 1: {"n0": 2, "n1": 3}, 2: {"n0": 2, "n1": 3}})
+    assert "bit" not in gaintree.prune_pessimistic(noise).nodes[0]
     assert gaintree.fit_tree(frame(spark, [], "mask long, y int"), ["a"]).nodes[0] == {"n0": 0, "n1": 0}
 
 
@@ -173,3 +175,18 @@ def test_rules(spark):
     pages = frame(spark, [(1, "http://a.org/x"), (2, "http://a.org/bad/y"), (3, "http://b.org/"), (4, "http://a.org/bad/good/z")], "page_id long, url string")
     assert {r.page_id for r in rules.url_rules(pages, ["a.org", "a.org/bad/good"], ["a.org/bad"]).collect()} == {1, 4}
     assert {r.page_id for r in rules.url_patterns(pages, ["a\\.org"], ["bad"]).collect()} == {1}
+
+
+def test_nearest_in_blocks(spark):
+    rows = frame(spark, [(i, [float(i % 7), float(i % 5), 1.0], "ab"[i % 2]) for i in range(60)], "vec_id long, embedding array<double>, label string")
+    train, test = rows.where("vec_id % 3 != 0"), rows.where("vec_id % 3 = 0")
+    one, many = (sorted(map(tuple, learners.knn(train, test, max_train=m).collect())) for m in (1000, 7))
+    assert one == many and len(one) == 20
+
+
+def test_repeated_and_empty_texts_score(spark):
+    docs = frame(spark, [(1, "sad"), (2, None), (3, "")], "page_id long, body string")
+    stats = bm25.CollectionStats.given(100, 10, frame(spark, [("sad", "word", 5)], "term string, kind string, nt long"))
+    none = frame(spark, [], "term string, kind string, rank int, qt double")
+    assert {r.page_id: r.score for r in bm25.score_pages(docs, none, stats, "page_id", "body").collect()} == {1: 0.0, 2: 0.0, 3: 0.0}
+    assert bm25.term_weights(docs, none, stats, "page_id", "body").isEmpty()
