@@ -9,7 +9,7 @@ from goodcrawl.plans import catalog
 from goodcrawl.sources import tables, webarchive
 from goodcrawl.streaming import live
 
-CHECKED = ["relevance_query", "quality_query", "page_scores_relevance", "threshold_search", "page_links", "link_evidence", "bayes_scores", "bfs_levels", "source_quality", "locality_matrix_suppliers", "asof_event_quality", "event_sessions", "event_windows", "label_mix_cube"]
+CHECKED = ["relevance_query", "quality_query", "page_scores_relevance", "threshold_search", "page_links", "link_evidence", "bayes_scores", "bfs_levels", "source_quality", "locality_matrix_suppliers", "asof_event_quality", "event_sessions", "event_windows", "label_mix_cube", "event_props", "customers_above_mean", "pages_within_two_hops", "order_places", "outcome_statistics", "views_beyond_clicks", "url_parts", "outcome_map", "late_events", "document_links"]
 
 
 def plain(v):
@@ -93,3 +93,66 @@ def test_first_seen_and_join_of_streams(spark, tmp_path):
     assert sorted(r.url for r in spark.table("seen").collect()) == ["u0", "u1", "u2"]
     found, fetched = rows.select("url", F.col("ts").alias("found_at")), rows.select("url", (F.col("ts") + F.expr("INTERVAL 30 minutes")).alias("fetched_at"))
     assert live.fetched_after(found, fetched).count() > 0
+
+
+def test_late_rows_of_a_stream(spark, tmp_path):
+    """Files of a day's rows each, the earlier day last: its rows come too late and are counted.
+
+    A batch's late rows are held against the watermark of the batch before, so the late file is the third.
+    """
+    import os
+
+    for i, day in enumerate(("2024-01-09", "2024-01-09", "2024-01-02")):
+        rows = spark.sql(f"SELECT id AS event_id, id % 2 AS user_id, 'view' AS event_type, 1D AS value, timestamp'{day} 00:00:00' + make_interval(0, 0, 0, 0, 0, id) AS ts FROM range(6)")
+        rows.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        for f in (tmp_path / "in").glob("*.parquet"):
+            if not f.name.startswith("part-done"):
+                f.rename(f.with_name(f"part-done-{i}.parquet"))
+        os.utime(tmp_path / "in" / f"part-done-{i}.parquet", (1_000_000 + i * 1000, 1_000_000 + i * 1000))
+    stream = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    query = _run(live.harvest_by_hour(live.crawl_log(stream), delay="1 hour"), "late_hours", "update")
+    assert live.late_rows(query) > 0
+    assert {r.hour[:10] for r in spark.table("late_hours").collect()} == {"2024-01-09"}
+
+
+def test_join_of_two_streams(spark, tmp_path):
+    found = spark.sql("SELECT concat('u', id) AS url, timestamp'2024-01-01 00:00:00' + make_interval(0, 0, 0, 0, 0, id) AS found_at FROM range(8)")
+    fetched = found.where("url != 'u3'").select("url", (F.col("found_at") + F.expr("INTERVAL 30 minutes")).alias("fetched_at"))
+    (tmp_path / "a").mkdir(), (tmp_path / "b").mkdir()
+    _run(live.fetched_after(_stream(spark, found, tmp_path / "a"), _stream(spark, fetched, tmp_path / "b")), "pairs", "append")
+    want = sorted(r.url for r in live.fetched_after(found, fetched).collect())
+    assert len(want) == 7 and sorted(r.url for r in spark.table("pairs").collect()) == want
+
+
+def test_upserts_keep_the_latest(spark, tmp_path):
+    links = spark.createDataFrame([(f"u{i % 3}", float(i), 1) for i in range(12)], "url string, score double, mask long")
+    out = str(tmp_path / "front")
+    query = live.frontier(_stream(spark, links, tmp_path)).writeStream.outputMode("update").foreachBatch(live.upsert_into(out)).trigger(availableNow=True).start()
+    query.awaitTermination()
+    last = live.latest(spark.read.parquet(out))
+    assert {(r.url, r.q_sum, r.m) for r in last.collect()} == {(r.url, r.q_sum, r.m) for r in live.frontier(links).collect()}
+
+
+def test_ratings_beside_a_stream(spark, tmp_path):
+    log = spark.sql("SELECT id AS event_id, id % 3 AS user_id, 'view' AS event_type, 1D AS value, timestamp'2024-01-01 00:00:00' AS ts FROM range(9)")
+    rated = spark.createDataFrame([(0, 2.0), (1, -1.0)], "site long, centred double")
+    _run(live.with_ratings(live.crawl_log(_stream(spark, log, tmp_path)), rated), "rated", "append")
+    assert sorted((r.site, r.centred) for r in spark.table("rated").where("centred IS NOT NULL").collect()) == [(0, 2.0)] * 3 + [(1, -1.0)] * 3
+    assert spark.table("rated").count() == 9
+
+
+def test_sketches_are_near(spark, sf):
+    for r in catalog.queries()["distinct_users_sketch"](spark, sf).collect():
+        assert abs(r.about - r.users) <= 0.05 * r.users + 1
+
+
+def test_crawls_of_documents(spark, sf):
+    docs = {r.doc_id for r in tables.load(spark, sf, "documents").select("doc_id").collect()}
+    links = {(r.src, r.dst) for r in catalog.queries()["document_links"](spark, sf).collect()}
+    work = catalog.Workload(spark, sf)
+    rows, seeds = work.doc_crawls().collect(), {r.page_id for r in work.doc_seeds().collect()}
+    for name in ("fifo", "confidence", "quality"):
+        steps = [r.page_id for r in sorted((r for r in rows if r.crawl == name), key=lambda r: r.step)]
+        assert steps and len(set(steps)) == len(steps) and set(steps) <= docs
+        for i, page in enumerate(steps):  # reached from something fetched before
+            assert page in seeds or any((p, page) in links for p in steps[:i])
