@@ -190,3 +190,42 @@ def test_repeated_and_empty_texts_score(spark):
     none = frame(spark, [], "term string, kind string, rank int, qt double")
     assert {r.page_id: r.score for r in bm25.score_pages(docs, none, stats, "page_id", "body").collect()} == {1: 0.0, 2: 0.0, 3: 0.0}
     assert bm25.term_weights(docs, none, stats, "page_id", "body").isEmpty()
+
+
+def test_least_hash_against_the_library():
+    import hashlib
+    import random
+
+    from goodcrawl.functions import leasthash
+
+    rnd = random.Random(7)
+    for n, m, high in ((40, 300, 10**6), (3, 5, 100), (30, 60, 10**12)):
+        heads = [f"{rnd.randrange(10 ** rnd.randrange(1, 6))}|/{'ä' * rnd.randrange(0, 40)}|".encode() for _ in range(n)]
+        numbers = sorted({rnd.randrange(-20, high) for _ in range(m)})
+        own = [rnd.choice(numbers) for _ in heads]
+        want = [min((hashlib.md5(h + str(x).encode()).hexdigest(), x) for x in numbers if x != o) for h, o in zip(heads, own, strict=True)]
+        assert leasthash.least(heads, numbers, own) == want
+    assert leasthash.least([b"a|"], [5], [5]) == [None]
+
+
+def test_links_of_a_frequent_word_meet_its_pages_in_blocks(spark, monkeypatch):
+    import hashlib
+
+    from goodcrawl.operators import linkgraph
+
+    monkeypatch.setattr(linkgraph, "LINK_BLOCK", 8)
+    monkeypatch.setattr(linkgraph, "PAGE_BLOCK", 32)
+    titles = {i: "common" if i % 2 else "rare common" if i % 50 == 0 else "other" for i in range(200)}
+    pages = spark.createDataFrame([(i, f"http://h/{i}", f"<title>{t}</title>") for i, t in titles.items()], "page_id long, url string, html string")
+    rows = [(i, j, f"/{i}/{j}", ("Common", "rare", "common rare", "none")[j], "", "") for i in range(40) for j in range(4)]
+    links = spark.createDataFrame(rows, "src long, pos int, href string, anchor string, before string, after string")
+    md5 = lambda x: hashlib.md5(x.encode()).hexdigest()
+    want = {}
+    for src, pos, href, anchor, _, _ in rows:
+        hits = [p for p, t in titles.items() if p != src and set(t.split()) & set(anchor.lower().split())]
+        want[src, pos] = min(hits, key=lambda p: (md5(f"{src}|{href}|{p}"), p)) if hits else int(md5(f"{src}|{href}")[:8], 16) % 200
+    found = linkgraph.resolve_to_corpus(links, pages)
+    assert {(r.src, r.pos): r.dst for r in found.collect()} == want
+    # blocks pass from task to task: a word's pairs are never rows
+    met = linkgraph._least_of_word(links.selectExpr("src", "pos", "cast(href as binary) AS head", "lower(split(anchor, ' ')[0]) AS word"), pages.selectExpr("page_id", "'common' AS word"))
+    assert met.count() <= 80 * 7
