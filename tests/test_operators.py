@@ -229,3 +229,10 @@ def test_links_of_a_frequent_word_meet_its_pages_in_blocks(spark, monkeypatch):
     # blocks pass from task to task: a word's pairs are never rows
     met = linkgraph._least_of_word(links.selectExpr("src", "pos", "cast(href as binary) AS head", "lower(split(anchor, ' ')[0]) AS word"), pages.selectExpr("page_id", "'common' AS word"))
     assert met.count() <= 80 * 7
+
+
+def test_term_stats_of_repeated_keys(spark):
+    docs = frame(spark, [(1, "mood"), (1, "mood"), (2, "mood of day")], "doc_id long, text string")
+    stats = terms.term_stats(docs, frame(spark, [(1, 1), (1, 1), (2, 0)], "doc_id long, y int")).where("term = 'mood'").first()
+    # documents join their judgments once, so no term is held by more than all
+    assert (stats.r, stats.n, stats.big_r, stats.big_n) == (4, 5, 4, 5)
