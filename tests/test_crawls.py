@@ -117,3 +117,26 @@ def test_priorities(world):
         r = got[d]
         assert (r.confidence, r.quality_only, r.product, r.min) == pytest.approx((c, q, c * q, min(c, q)), abs=2e-6)
         assert r.geometric == pytest.approx(math.sqrt(c * max(q, 0)), abs=2e-6) and r.ranksum == pytest.approx(sum(ranks[d]) / 2, abs=0.06)
+
+
+def test_breadth_first_crawl_of_documents_needs_no_evidence(spark, sf, monkeypatch):
+    from goodcrawl.plans import workload
+    from goodcrawl.plans.catalog import crawl_trace_fifo_documents
+
+    def unused(*_):
+        raise AssertionError("links and their places are enough")
+
+    monkeypatch.setattr(workload, "_made", {})
+    for name in ("doc_links", "doc_tree", "doc_scores"):
+        monkeypatch.setattr(Workload, name, unused)
+    w = Workload(spark, sf)
+    assert [r.step for r in crawl_trace_fifo_documents(w).orderBy("step").collect()] == list(range(1, w.doc_budget(0.1) + 1))
+
+
+def test_a_word_is_looked_for_once_in_a_document(spark):
+    from goodcrawl.operators import linkgraph
+
+    docs = spark.createDataFrame([(0, "One Rare word", "s")] + [(i, "a rare thing", "t") for i in range(1, 9)], "doc_id long, text string, source string")
+    links = spark.createDataFrame([(0, i, "rare") for i in range(8, 0, -1)], "src long, dst long, word string")
+    got = linkgraph.with_surroundings(links, docs, 4).orderBy("pos").collect()
+    assert [(r.dst, r.pos, r.anchor, r.before, r.after, r.dst_url) for r in got] == [(i, i - 1, "rare", "One ", " wor", "t") for i in range(1, 9)]
