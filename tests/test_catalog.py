@@ -156,3 +156,7 @@ def test_crawls_of_documents(spark, sf):
         assert steps and len(set(steps)) == len(steps) and set(steps) <= docs
         for i, page in enumerate(steps):  # reached from something fetched before
             assert page in seeds or any((p, page) in links for p in steps[:i])
+
+
+def test_curated_bigrams_read_a_table(spark, sf):
+    assert any("part.parquet" in f for f in __import__("__spark_entry__").queries()["curated_bigrams"](spark, sf).inputFiles())
