@@ -140,3 +140,17 @@ def test_a_word_is_looked_for_once_in_a_document(spark):
     links = spark.createDataFrame([(0, i, "rare") for i in range(8, 0, -1)], "src long, dst long, word string")
     got = linkgraph.with_surroundings(links, docs, 4).orderBy("pos").collect()
     assert [(r.dst, r.pos, r.anchor, r.before, r.after, r.dst_url) for r in got] == [(i, i - 1, "rare", "One ", " wor", "t") for i in range(1, 9)]
+
+
+def test_the_confidence_crawl_scores_no_page(spark, sf, monkeypatch):
+    def fail(self, which):
+        raise AssertionError("the order of this crawl takes no scores")
+
+    w = Workload(spark, sf)
+    plan = CrawlPlan(policy="confidence", budget=20, batch=5)
+    scored = run_rounds(w.edges(), w.site_pages(), w.page_scores("quality"), w.tree(), w.seeds(3), plan)
+    monkeypatch.setattr(Workload, "page_scores", fail)
+    got = w.crawl("confidence", k=3).where("round < 4").select("step", "page_id", "priority", "m", "parent").orderBy("step").collect()
+    assert got == scored.where("round < 4").select("step", "page_id", "priority", "m", "parent").orderBy("step").collect()[: len(got)] and got
+    with pytest.raises(ValueError):
+        run_rounds(w.edges(), w.site_pages(), None, w.tree(), w.seeds(3), CrawlPlan(policy="product"))
