@@ -154,3 +154,26 @@ def test_the_confidence_crawl_scores_no_page(spark, sf, monkeypatch):
     assert got == scored.where("round < 4").select("step", "page_id", "priority", "m", "parent").orderBy("step").collect()[: len(got)] and got
     with pytest.raises(ValueError):
         run_rounds(w.edges(), w.site_pages(), None, w.tree(), w.seeds(3), CrawlPlan(policy="product"))
+
+
+def test_both_queries_statistics_take_one_scan(spark, monkeypatch):
+    from goodcrawl.operators import bm25
+
+    real, asked = bm25.CollectionStats.from_corpus.__func__, []
+    monkeypatch.setattr(bm25.CollectionStats, "from_corpus", classmethod(lambda cls, *a, **k: (asked.append(1), real(cls, *a, **k))[1]))
+    w = Workload(spark, "/root/testdata/sf0.001/")  # a folder name of its own, so that no step is made yet
+    w.stats_of_both()
+    w.stats_of_both()
+    for which, query in (("relevance", w.relevance_query()), ("quality", w.quality_query())):
+        own = real(bm25.CollectionStats, w.table("documents"), query)
+        got = w.stats(which)
+        assert (got.n, got.avdl) == (own.n, own.avdl)
+        assert sorted(map(tuple, got.df.collect())) == sorted(map(tuple, own.df.collect()))
+    assert len(asked) == 1
+
+
+def test_three_crawls_side_by_side_are_the_same(spark):
+    w, alone = Workload(spark, "/root/testdata/sf0.001/./"), Workload(spark, "/root/testdata/sf0.001")
+    want = alone.crawl("confidence").select("crawl", "step", "page_id").unionByName(alone.crawl("product", name="quality").select("crawl", "step", "page_id"))
+    got = w.three().where("crawl != 'fifo'").select("crawl", "step", "page_id")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and w.three().where("crawl = 'fifo'").count() > 0
