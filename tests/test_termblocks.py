@@ -71,3 +71,13 @@ def test_word_set(spark):
     bits = termblocks.word_set(spark.createDataFrame([(w,) for w in held * 2], "w string"))
     found = termblocks._in_set(pa.array([*held, "other", "öll"]), bits)
     assert found.tolist() == [True] * 4 + [False] * 2 and np.unpackbits(bits).sum() == 4
+
+
+def test_two_judgments_take_one_scan(spark, docs, monkeypatch):
+    """Counts by both are those of one after the other, with repeated keys, too."""
+    real, asked = terms.counting, []
+    first = docs.select("doc_id", "y").unionByName(docs.where("doc_id = 1").select("doc_id", "y"))
+    second = spark.createDataFrame([(1, 1), (1, 1), (2, 0), (5, 0), (7, None), (99, 0)], "doc_id long, y int")
+    want = [sorted(map(tuple, terms.term_stats(docs, j).collect())) for j in (first, second.where("doc_id < 99"))]
+    monkeypatch.setattr(terms, "counting", lambda *a, **k: (asked.append(1), real(*a, **k))[1])
+    assert [sorted(map(tuple, x.collect())) for x in terms.term_stats_of_two(docs, first, second)] == want and len(asked) == 1
