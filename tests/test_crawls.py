@@ -191,3 +191,25 @@ def test_a_judged_crawl_scans_pages_and_documents_once_for_both_queries(spark, m
     got = w.fifo_judged().select("step", "page_id", "label", F.round("score", 9), F.round("quality", 9))
     assert sorted(asked) == ["_counted", "_occurrences"]
     assert sorted(got.collect()) == sorted(want.collect())
+
+
+@pytest.mark.parametrize("budget", [None, 3, 25, 200])
+def test_breadth_first_walk_is_the_join_of_levels(spark, monkeypatch, budget):
+    import random
+
+    from goodcrawl.plans import crawl
+
+    rng = random.Random(7)
+    rows = [(rng.randrange(60), rng.randrange(70), rng.randrange(4)) for _ in range(150)] + [(3, 3, 0), (90, 91, 0)]
+    edges, seeds = spark.createDataFrame(rows, "src long, dst long, pos int"), spark.createDataFrame([(5, 2), (1000, 1), (3, 3)], "page_id long, rank long")
+    walked = crawl.bfs_levels(edges, seeds, budget)
+    real = crawl._walked
+    monkeypatch.setattr(crawl, "_walked", None)
+    with pytest.raises(TypeError):  # no level is a job in a graph of this size
+        crawl.bfs_levels(edges, seeds, budget)
+    monkeypatch.setattr(crawl, "WALKED_LINKS", 0)
+    joined = crawl.bfs_levels(edges, seeds, budget)
+    assert [f.dataType for f in walked.schema] == [f.dataType for f in joined.schema]
+    assert sorted(walked.collect()) == sorted(joined.collect())
+    none = spark.createDataFrame([], "page_id long, rank long")
+    assert real(edges, none, budget).count() == 0 and real(edges.limit(0), seeds, None).count() == 3

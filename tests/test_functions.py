@@ -112,3 +112,27 @@ def test_gain_ratio_in_sql(spark):
     df = spark.createDataFrame([(3.0, 1.0, 5.0, 9.0), (0.0, 0.0, 4.0, 4.0), (2.0, 0.0, 2.0, 6.0)], "p1 double, p0 double, n1 double, n0 double")
     for r in df.select(F.expr("gain_ratio(p1, p0, n1, n0)").alias("a"), formulas.gain_ratio(*[F.col(c) for c in df.columns]).alias("b")).collect():
         assert r.a == pytest.approx(r.b)
+
+
+def test_first_parts_are_the_digests():
+    """Of every length around a block's end, with the page's own number left out."""
+    import hashlib
+
+    import numpy as np
+
+    from goodcrawl.functions import leasthash
+
+    numbers = [*range(95, 105), *range(998, 1300)]
+    heads = [bytes(65 + (i * k) % 50 for k in range(i)) for i in (1, 3, 4, 11, 52, 53, 55, 56, 63, 64, 65, 119, 128)]
+    own = [numbers[i] for i in range(len(heads))]
+    want = [min((hashlib.md5(h + str(x).encode()).hexdigest(), x) for x in numbers if x != o) for h, o in zip(heads, own, strict=True)]
+    assert leasthash.least(heads * 3, numbers, own * 3) == want * 3
+    part = leasthash.first_parts(np.frombuffer(heads[3], np.uint8)[None, :], np.frombuffer(b"1234", np.uint8).reshape(2, 2))
+    assert [f"{x:08x}" for x in part[0].tolist()] == [hashlib.md5(heads[3] + e).hexdigest()[:8] for e in (b"12", b"34")]
+
+
+def test_links_keep_columns_of_their_page(spark):
+    from goodcrawl.functions import html
+
+    rows = html.extract_links(spark.createDataFrame([(1, "http://a/", "<a href=x>b</a>"), (1, "http://c/", "<a href=y>d</a>")], "page_id long, url string, html string"), keep=("url",)).collect()
+    assert sorted((r.page_id, r.url, r.href, r.anchor) for r in rows) == [(1, "http://a/", "x", "b"), (1, "http://c/", "y", "d")]
