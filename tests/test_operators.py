@@ -236,3 +236,25 @@ def test_term_stats_of_repeated_keys(spark):
     stats = terms.term_stats(docs, frame(spark, [(1, 1), (1, 1), (2, 0)], "doc_id long, y int")).where("term = 'mood'").first()
     # documents join their judgments once, so no term is held by more than all
     assert (stats.r, stats.n, stats.big_r, stats.big_n) == (4, 5, 4, 5)
+
+
+@pytest.mark.parametrize(("block", "pairs"), [(2048, 40_000), (7, 3), (1, 0)])
+def test_nearest_by_features_in_blocks(spark, monkeypatch, block, pairs):
+    """Against a plain count of common features, with ties, repeated, frequent and null features and empty rows."""
+    import random
+    from collections import Counter
+
+    rng = random.Random(3)
+    rows = [(i, rng.randrange(2), [rng.choice(["u:all", "c:b", *(f"a:{j}" for j in range(30)), None]) for _ in range(rng.randrange(6))]) for i in range(60)]
+    train, test = rows[:35], [(i, y, f) for i, y, f in rows[35:]]
+    monkeypatch.setattr(learners, "KNN_BLOCK", block)
+    monkeypatch.setattr(learners, "KNN_PAIRS", pairs)
+    want = {}
+    for i, _, f in test:
+        common = [(-sum(n * Counter(g)[x] for x, n in Counter(f).items() if x is not None), j, y) for j, y, g in train]
+        near = sorted(c for c in common if c[0])[:3]
+        want[i] = sum(c[2] for c in near) / len(near) if near else 0.0
+    shape = "dst long, y int, features array<string>"
+    got = learners.sparse_knn(spark.createDataFrame(train, shape), spark.createDataFrame(test, shape), 3)
+    assert {r.dst: r.score for r in got.collect()} == pytest.approx(want)
+    assert "MapInArrow" in got._jdf.queryExecution().executedPlan().toString()  # pairs aren't rows
