@@ -213,3 +213,17 @@ def test_breadth_first_walk_is_the_join_of_levels(spark, monkeypatch, budget):
     assert sorted(walked.collect()) == sorted(joined.collect())
     none = spark.createDataFrame([], "page_id long, rank long")
     assert real(edges, none, budget).count() == 0 and real(edges.limit(0), seeds, None).count() == 3
+
+
+def test_crawls_of_documents_scan_the_texts_once_for_both_scores(spark, monkeypatch):
+    from goodcrawl.operators import bm25
+
+    asked = []
+    real = bm25._occurrences
+    monkeypatch.setattr(bm25, "_occurrences", lambda *a: (asked.append(1), real(*a))[1])
+    w, alone = Workload(spark, "/root/testdata/sf0.001/../sf0.001"), Workload(spark, "/root/testdata/../testdata/sf0.001")
+    w.doc_crawls()
+    assert len(asked) == 1
+    rounded = lambda rows: sorted((r.doc_id, round(r.score, 9)) for r in rows.collect())
+    for which in ("relevance", "quality"):
+        assert rounded(w.doc_scores(which)) == rounded(alone.doc_scores(which))
