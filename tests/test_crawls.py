@@ -227,3 +227,33 @@ def test_crawls_of_documents_scan_the_texts_once_for_both_scores(spark, monkeypa
     rounded = lambda rows: sorted((r.doc_id, round(r.score, 9)) for r in rows.collect())
     for which in ("relevance", "quality"):
         assert rounded(w.doc_scores(which)) == rounded(alone.doc_scores(which))
+
+
+@pytest.mark.parametrize(("policy", "rescore", "budget"), [("product", True, 40), ("confidence", True, 40), ("product", False, 30), ("geometric", True, 30), ("min", True, 25), ("quality_only", True, 1000)])
+def test_scored_crawls_walked_are_the_rounds(world, monkeypatch, policy, rescore, budget):
+    from goodcrawl.plans import crawl
+
+    w = world[0]
+    plan = CrawlPlan(policy=policy, rescore=rescore, batch=7, budget=budget, name="x")
+    run = lambda: run_rounds(w.edges(), w.site_pages(), w.page_scores("quality"), w.tree(), w.seeds(5), plan)
+    walked = run()
+    with monkeypatch.context() as on:
+        on.setattr(crawl, "stored", None)  # no round is a job in a graph of this size
+        assert run().count() == walked.count()
+    monkeypatch.setattr(crawl, "WALKED_EVIDENCE", 0)
+    rounds = run()
+    assert [(f.name, f.dataType) for f in walked.schema] == [(f.name, f.dataType) for f in rounds.schema]
+    assert sorted(map(str, walked.collect())) == sorted(map(str, rounds.collect()))
+
+
+def test_a_walk_needs_plain_pages_and_rounds_as_sql(spark):
+    from goodcrawl.plans import crawl
+
+    pages = spark.createDataFrame([(1,), (2,), (2,)], "page_id long")
+    seeds = lambda *ids: spark.createDataFrame([(i, r + 1) for r, i in enumerate(ids)], "page_id long, rank long")
+    assert not crawl._plain(pages, seeds(1)) and not crawl._plain(pages.distinct(), seeds(1, 3)) and not crawl._plain(pages.distinct(), seeds(1, 1)) and crawl._plain(pages.distinct(), seeds(2, 1))
+    import numpy as np
+
+    values = [1 / 1024, -1 / 1024, 3 / 1024, 1 / 3, 2.0000000005, 123456.7890000005, 0.0, 1e15 + 0.5, 0.12345678949999999]
+    got = spark.createDataFrame([(i, v) for i, v in enumerate(values)], "i int, v double").select("i", F.round("v", 9).alias("v")).orderBy("i").collect()
+    assert crawl.half_up(np.array(values)).tolist() == [r.v for r in got]
