@@ -258,3 +258,30 @@ def test_nearest_by_features_in_blocks(spark, monkeypatch, block, pairs):
     got = learners.sparse_knn(spark.createDataFrame(train, shape), spark.createDataFrame(test, shape), 3)
     assert {r.dst: r.score for r in got.collect()} == pytest.approx(want)
     assert "MapInArrow" in got._jdf.queryExecution().executedPlan().toString()  # pairs aren't rows
+
+
+def test_tree_counted_in_numpy_is_the_aggregated_one(spark, monkeypatch):
+    import random
+
+    from goodcrawl.operators import gaintree
+
+    rng = random.Random(11)
+    rows = [(m := rng.getrandbits(8) | rng.getrandbits(1) << 59, int(m & 5 == 5 or rng.random() < 0.2)) for _ in range(400)]
+    examples, names = spark.createDataFrame(rows, "mask long, y int"), [f"f{i:02}" for i in range(60)]
+    with monkeypatch.context() as on:
+        on.setattr(gaintree, "has_bit", lambda mask, i: F.lit(None).cast("boolean"))  # no level is an aggregation
+        here = gaintree.fit_tree(examples, names)
+    monkeypatch.setattr(gaintree, "COUNTED_HERE", 0)
+    assert here.nodes == gaintree.fit_tree(examples, names).nodes and here.depth() > 2
+    masks = sorted({m for m, _ in rows})
+    got = {r.mask: r.c for r in spark.createDataFrame([(m,) for m in masks], "mask long").select("mask", here.confidence(F.col("mask")).alias("c")).collect()}
+    import numpy as np
+
+    assert here.confidence_of(np.array(masks)).tolist() == [got[m] for m in masks]
+
+
+def test_hidden_parts_go_whichever_tag_opens_them(spark):
+    from goodcrawl.functions.html import visible_text
+
+    html = "<HEAD><title>t</title></head >a<script>x<b></SCRIPT\n>b<!-- <p> -->c<style a>y</style>d<header>e</header><scripts>f<head>g"
+    assert spark.createDataFrame([(html,)], "h string").select(visible_text(F.col("h")).alias("v")).first().v == "a b c d e f g"
