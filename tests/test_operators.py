@@ -285,3 +285,57 @@ def test_hidden_parts_go_whichever_tag_opens_them(spark):
 
     html = "<HEAD><title>t</title></head >a<script>x<b></SCRIPT\n>b<!-- <p> -->c<style a>y</style>d<header>e</header><scripts>f<head>g"
     assert spark.createDataFrame([(html,)], "h string").select(visible_text(F.col("h")).alias("v")).first().v == "a b c d e f g"
+
+
+def wide_examples(spark, seed: int, rows: int, names: list[str]):
+    """dst, features, y, mask, bits: rows of a random number of features, those of low numbers more often, whose class follows some of them."""
+    import random
+
+    rng, out = random.Random(seed), []
+    for i in range(rows):
+        own = sorted({int(len(names) * rng.random() ** 2) for _ in range(rng.randrange(9))})
+        y = int((0 in own and 3 not in own) or 5 in own or rng.random() < 0.1)
+        out.append((i, [names[j] for j in own], y, sum(1 << j for j in own)))
+    examples = frame(spark, out, "dst long, features array<string>, y int, mask long")
+    voc = linkfeat.all_features(examples)
+    return linkfeat.with_bits(examples, voc), voc
+
+
+def test_trees_and_perceptron_over_any_number_of_features(spark):
+    """Over lists of bits the learners are those over bit vectors, where these have room for all features; the library's tree has every column."""
+    names = [f"f{i:02}" for i in range(40)]
+    ex, voc = wide_examples(spark, 5, 512, names)  # a power of two: the bit vectors' weights are exact, too
+    assert [(r.feature, r.bit) for r in voc.orderBy("bit").collect()] == [(n, i) for i, n in enumerate(names)]
+    assert all(r.mask == sum(1 << b for b in r.bits) for r in ex.collect())
+    for criterion, depth, leaf in (("gain_ratio", 12, 2), ("info_gain", 6, 1)):
+        wide = gaintree.fit_tree(ex, voc, criterion, depth, leaf)
+        narrow = gaintree.fit_tree(ex.select("mask", "y"), names, criterion, depth, leaf)
+        assert wide.nodes == narrow.nodes and wide.depth() > 3
+        assert wide.frame(spark).collect() == narrow.frame(spark).collect()
+        both = ex.select(wide.leaf_of(F.col("bits")).alias("a"), narrow.leaf_of(F.col("mask")).alias("b"), wide.confidence(F.col("bits")).alias("c"), narrow.confidence(F.col("mask")).alias("d"))
+        assert all(r.a == r.b and r.c == pytest.approx(r.d) for r in both.collect())
+    (v, c), (w, b) = learners.fit_perceptron(ex, voc), learners.fit_perceptron(ex.select("mask", "y"), names)
+    assert list(v) == pytest.approx(w) and c == pytest.approx(b)
+    both = ex.select(learners.perceptron_margin(F.col("bits"), v, c).alias("a"), learners.perceptron_margin(F.col("mask"), w, b).alias("b"))
+    assert all(r.a == pytest.approx(r.b) for r in both.collect())
+    got = {r.dst: r.score for r in learners.library_tree_scores(ex, ex, voc).collect()}
+    assert got == pytest.approx({r.dst: r.score for r in learners.library_tree_scores(ex.drop("bits"), ex, names).collect()})
+    none = ex.where("dst < 0")
+    assert gaintree.fit_tree(none, voc).nodes[0] == {"n0": 0, "n1": 0} and not any(learners.fit_perceptron(none, voc)[0])
+
+
+def test_link_learners_see_every_feature(spark):
+    """A hundred and thirty features, each of which alone tells its rows' class; two rows hold each, one is held out."""
+    from goodcrawl.plans import catalog
+    from goodcrawl.plans.workload import Workload
+
+    w = Workload(spark, "a feature for each pair of rows")
+    rows = [(2 * i + held, [f"a:w{i:03}"], i % 2, 3 * held) for i in range(130) for held in (0, 1)]
+    w.once("examples", lambda: frame(spark, rows, "dst long, features array<string>, y int, fold int"))
+    right = {}
+    for r in catalog._link_scores(w).collect():
+        right.setdefault(r.learner, []).append((r.p > 0.5) == (r.y == 1))
+    assert {len(x) for x in right.values()} == {130}
+    for name in ("nearest_neighbours", "bayes_multinomial", "bayes_bernoulli", "perceptron"):
+        assert all(right[name]), name
+    assert w.all_features().count() == 130
