@@ -339,3 +339,16 @@ def test_link_learners_see_every_feature(spark):
     for name in ("nearest_neighbours", "bayes_multinomial", "bayes_bernoulli", "perceptron"):
         assert all(right[name]), name
     assert w.all_features().count() == 130
+
+
+def test_no_plan_holds_all_learners(spark):
+    """Each learner's scores are a stored table, so the driver plans one learner at a time and the accuracies scan."""
+    from goodcrawl.plans import catalog
+    from goodcrawl.plans.workload import Workload
+
+    w = Workload(spark, "one plan a learner")
+    w.once("examples", lambda: frame(spark, [(i, ["a"] if i % 2 else ["b"], i % 2, i % 4) for i in range(32)], "dst long, features array<string>, y int, fold int"))
+    rows = catalog._link_scores(w)
+    plan = rows._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Scan parquet") == 1 and not any(x in plan for x in ("Join", "Union", "Exchange"))
+    assert rows.select("learner").distinct().count() == 6 and rows.count() == 6 * 16
